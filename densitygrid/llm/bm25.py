@@ -247,10 +247,10 @@ def op7_bm25(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 OP7_SQL = r"""
 WITH word AS (
-  SELECT doc_id, unnest(list_filter(string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+'), x -> x <> '')) AS term FROM documents),
+  SELECT doc_id, unnest(list_filter(string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+'), lambda x: x <> '')) AS term FROM documents),
 asked AS (
   SELECT item_id AS query_id, term, count(*) AS n FROM (
-    SELECT item_id, unnest(list_filter(string_split_regex(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+'), x -> x <> '')) AS term
+    SELECT item_id, unnest(list_filter(string_split_regex(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+'), lambda x: x <> '')) AS term
     FROM benchmark WHERE item_id % 20 = 0) GROUP BY ALL),
 size AS (SELECT doc_id, count(*) AS len FROM word GROUP BY doc_id),
 whole AS (SELECT (SELECT count(*) FROM documents) AS n_docs, (SELECT count(*) FROM word) / (SELECT count(*) FROM documents) AS mean),
