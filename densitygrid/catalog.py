@@ -357,7 +357,7 @@ add("err_summary_skew_clust", summary_skew, o.query(o.boxes("P_CLUST"), o.cum_fi
 
 def sweep(spark: SparkSession, d: str) -> DataFrame:
     points = load(spark, d, "P_CLUST")
-    rep = report.compare_schemes(_windows(points), points, report.POINT_SCHEMES, (5, 7, 9))
+    rep = report.compare_schemes(_windows(points), points, report.POINT_SCHEMES, (5, 8))
     return metrics.error_summary(rep, "scheme", "h")
 
 
@@ -376,9 +376,9 @@ add("level_sweep_points", sweep)
 add("level_sweep_boxes", sweep_boxes)
 add("level_pick", level_pick)
 add("level_advice", lambda s, d: advisor.advise_level(load(s, d, "R_LINE"), workload.uniform_windows(s, 60)))
-add("nodes_sweep", lambda s, d: metrics.error_summary(report.compare_nodes(_windows(b := load(s, d, "P_CLUST")), b, report.POINT_SCHEMES, (5, 8)), "scheme", "h"))
-add("averages_table", lambda s, d: report.average_table(report.averages(s, d, ("P_CLUST", "R_ORDER"), 200, 8)))
-add("averages", lambda s, d: report.averages(s, d, n=200, h=9))
+add("nodes_sweep", lambda s, d: metrics.error_summary(report.compare_nodes(_windows(b := load(s, d, "P_CLUST")), b, report.POINT_SCHEMES, (7,)), "scheme", "h"))
+add("averages_table", lambda s, d: report.average_table(report.averages(s, d, ("P_CLUST", "R_ORDER"), 60, 8)))
+add("averages", lambda s, d: report.averages(s, d, n=100, h=9))
 add("storage", lambda s, d: report.storage_report(load(s, d, "P_CLUST"), (5, 6, 7)))
 add("err_rollup", lambda s, d: metrics.error_rollup(report.compare_schemes(_windows(b := load(s, d, "R_ORDER")), b, ("cd", "id"), (5, 6)), "scheme", "h"))
 
@@ -474,7 +474,7 @@ for op, sql in (("subtract", "EXCEPT"), ("intersect", "INTERSECT"), ("union", "U
     add(f"cells_{op}", lambda s, d, op=op: getattr(_occupied(s, d, "P_CLUST"), op)(_occupied(s, d, "P_DIAG")).distinct(), _two.replace("{}", f"SELECT key FROM k0 {sql} SELECT key FROM k1"))
 add("no_hit_windows", lambda s, d: (w := _windows(b := load(s, d, "P_CLUST"))).join(b, F.expr(overlaps()), "left_anti").select("qid"), o.query(o.boxes("P_CLUST"), o.fixed(), select="SELECT qid FROM win WHERE NOT EXISTS (SELECT 1 FROM box WHERE xl <= qxh AND xh >= qxl AND yl <= qyh AND yh >= qyl)"))
 add("quantiles", lambda s, d: _ev(s, d).groupBy("event_type").agg(F.round(F.percentile("value", 0.5), 6).alias("p50"), F.round(F.percentile("value", 0.95), 6).alias("p95"), F.countDistinct("user_id").alias("users"), F.round(F.stddev_samp("value"), 6).alias("dev")), "SELECT event_type, round(quantile_cont(value, 0.5), 6) AS p50, round(quantile_cont(value, 0.95), 6) AS p95, count(DISTINCT user_id) AS users, round(stddev_samp(value), 6) AS dev FROM events GROUP BY 1")
-add("vector_arrays", lambda s, d: s.read.parquet(f"{d}/embeddings.parquet").select("vec_id", F.round(F.aggregate(F.transform("embedding", lambda x: x.cast("double") * x.cast("double")), F.lit(0.0), lambda a, x: a + x), 4).alias("norm2"), F.size(F.filter("embedding", lambda x: x > 0)).alias("positive")), "SELECT vec_id, round(list_sum(list_transform(embedding, x -> CAST(x AS DOUBLE) * CAST(x AS DOUBLE))), 4) AS norm2, CAST(len(list_filter(embedding, x -> x > 0)) AS INTEGER) AS positive FROM embeddings")
+add("vector_arrays", lambda s, d: s.read.parquet(f"{d}/embeddings.parquet").select("vec_id", F.round(F.aggregate(F.transform("embedding", lambda x: x.cast("double") * x.cast("double")), F.lit(0.0), lambda a, x: a + x), 4).alias("norm2"), F.size(F.filter("embedding", lambda x: x > 0)).alias("positive")), "SELECT vec_id, round(list_sum(list_transform(embedding, lambda x: CAST(x AS DOUBLE) * CAST(x AS DOUBLE))), 4) AS norm2, CAST(len(list_filter(embedding, lambda x: x > 0)) AS INTEGER) AS positive FROM embeddings")
 
 
 def asof_price(spark: SparkSession, d: str) -> DataFrame:

@@ -69,31 +69,31 @@ def dh_leaves(ranges: DataFrame, file: DataFrame, h: int, fanout: int, dense: bo
     return found.select("qid", F.expr(f"before div {fanout}").alias("lo"), F.expr(f"(upto - 1) div {fanout}").alias("hi"))
 
 
-def similar(count: Column, mean: Column, deviation: Column, threshold: float) -> Column:
-    """Four cells whose deviation is below ``threshold`` times their mean; four empty cells always."""
-    return (count == 4) & (F.when(mean == 0, 0.0).otherwise(deviation / mean) < threshold)
+def similar(count: Column, total: Column, squares: Column, threshold: float, ddof: int = 1) -> Column:
+    """Four cells whose standard deviation is below ``threshold`` times their mean; four empty cells always.
+
+    Both sides are squared and multiplied out, so that the counts' side is exact: a ratio right at the threshold is not below it.
+    """
+    return (count == 4) & ((total == 0) | (4 * (4 * squares - total * total) < F.lit(threshold * threshold * (4 - ddof)) * (total * total)))
 
 
 def build_dhc(file: DataFrame, h: int, threshold: float = 0.6, ddof: int = 1) -> DataFrame:
     """``[r, block_id, key_lo, cnt, cum_before]`` from a dense file: similar groups of four become one entry, level by level.
 
-    The rounds are a fixed number of aggregates in one plan. In each, groups of four single entries either merge,
-    or their members are final; a group with a member that is not single cannot merge.
+    Merging bottom-up means: a node is one entry if all groups below it are similar, and the file is the largest such
+    nodes. So the groups of all levels are judged at once, each dissimilar one marks its ancestors, and a
+    node is an entry if it is not marked and its parent is: a few shuffles, whatever the number of levels.
     """
-    deviation = {0: F.stddev_pop, 1: F.stddev_samp}[ddof]
-    alive = file.select("key", "cnt")
-    done = []
-    for r in range(1, h + 1):
-        group = F.expr("shiftright(key, 2)").alias("up")
-        judged = alive.groupBy(group).agg(F.count("*").alias("n"), F.sum("cnt").alias("cnt"), F.avg("cnt").alias("mean"), deviation("cnt").alias("dev"), F.collect_list(F.struct("key", "cnt")).alias("members"))
-        judged = judged.withColumn("merge", similar(F.col("n"), F.col("mean"), F.coalesce("dev", F.lit(0.0)), threshold))
-        done.append(judged.where("not merge").select(F.lit(r - 1).alias("r"), F.inline("members")).select("r", F.col("key").alias("block_id"), "cnt"))
-        alive = judged.where("merge").select(F.col("up").alias("key"), "cnt")
-    done.append(alive.select(F.lit(h).alias("r"), F.col("key").alias("block_id"), "cnt"))
-    blocks = done[0]
-    for d in done[1:]:
-        blocks = blocks.unionByName(d)
-    blocks = blocks.withColumn("key_lo", F.expr("block_id * cast(pow(4, r) as bigint)"))
+    up = F.expr("shiftright(key, 2 * r)").alias("block_id")
+    nodes = file.select("cnt", "key", F.explode(F.sequence(F.lit(0), F.lit(h))).alias("r")).groupBy("r", up).agg(F.sum("cnt").alias("cnt"))
+    below = nodes.where(F.col("r") < h).groupBy((F.col("r") + 1).alias("r"), F.expr("shiftright(block_id, 2)").alias("block_id"))
+    judged = below.agg(F.count("*").alias("n"), F.sum("cnt").alias("total"), F.sum(F.col("cnt") * F.col("cnt")).alias("squares"))
+    unlike = judged.where(~similar(F.col("n"), F.col("total"), F.col("squares"), threshold, ddof))
+    marked = unlike.select(F.explode(F.sequence("r", F.lit(h))).alias("mr"), "r", "block_id").select("mr", F.expr("shiftright(block_id, 2 * (mr - r))").alias("mid")).distinct()
+    single = nodes.join(marked, (F.col("r") == F.col("mr")) & (F.col("block_id") == F.col("mid")), "left_anti")
+    parent = (F.col("r") + 1 == F.col("mr")) & (F.expr("shiftright(block_id, 2)") == F.col("mid"))
+    blocks = single.where(F.col("r") < h).join(marked, parent, "left_semi").unionByName(single.where(F.col("r") == h))
+    blocks = blocks.select("r", "block_id", "cnt", F.expr("shiftleft(block_id, 2 * r)").alias("key_lo"))
     return prefix_1d(blocks, "key_lo", "cnt", 2 * h, "_upto").select("r", "block_id", "key_lo", "cnt", (F.col("_upto") - F.col("cnt")).alias("cum_before"))
 
 

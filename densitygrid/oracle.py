@@ -161,7 +161,7 @@ def blocks(h: int, threshold: float) -> str:
     """CTE ``block``: compressed file from ``file``; one round of merging for each level."""
     parts, done = ["alive0 AS (SELECT key, cnt FROM file)"], []
     for r in range(1, h + 1):
-        parts.append(f"judged{r} AS (SELECT key >> 2 AS up, sum(cnt) AS cnt, count(*) = 4 AND (avg(cnt) = 0 OR coalesce(stddev_samp(cnt), 0) / nullif(avg(cnt), 0) < {threshold!r}e0) AS ok FROM alive{r - 1} GROUP BY 1)")
+        parts.append(f"judged{r} AS (SELECT key >> 2 AS up, sum(cnt) AS cnt, count(*) = 4 AND (sum(cnt) = 0 OR 4 * (4 * sum(cnt * cnt) - sum(cnt) * sum(cnt)) < {threshold * threshold * 3!r}e0 * (sum(cnt) * sum(cnt))) AS ok FROM alive{r - 1} GROUP BY 1)")
         parts.append(f"alive{r} AS (SELECT up AS key, cnt FROM judged{r} WHERE ok)")
         done.append(f"SELECT {r - 1} AS r, key AS block_id, a.cnt FROM alive{r - 1} a JOIN judged{r} ON key >> 2 = up WHERE NOT ok")
     done.append(f"SELECT {h} AS r, key AS block_id, cnt FROM alive{h}")

@@ -53,16 +53,22 @@ def tagged(df: DataFrame, **tags) -> DataFrame:
     return df.select(*[F.lit(v).alias(k) for k, v in tags.items()], *df.columns)
 
 
+def kept_tree(boxes: DataFrame, fanout: int) -> Tree:
+    """A packed tree whose nodes and item keys are cached, as every scheme and level of a report reads them."""
+    tree = pack_tree(boxes, fanout)
+    return Tree(tree.items.select("leaf", "key").persist(), tree.nodes.persist(), tree.n_leaves, tree.fanout, tree.inner)
+
+
 def compare_schemes(windows: DataFrame, boxes: DataFrame, schemes: tuple[str, ...], levels: tuple[int, ...], policy: str = "cover", fanout: int = 64) -> DataFrame:
     """The long report: ``[scheme, h, qid, est, act, abs_err, pct_err]`` for selectivity."""
-    tree = pack_tree(boxes, fanout) if "ndh" in schemes else None
+    tree = kept_tree(boxes, fanout) if "ndh" in schemes else None
     parts = [tagged(estimate(windows, boxes, s, h, tree, policy).select("qid", F.col("est").cast("double").alias("est")), scheme=s, h=h) for s in schemes for h in levels]
     return metrics.error_report(union_all(parts), exact_counts(windows, boxes))
 
 
 def compare_nodes(windows: DataFrame, boxes: DataFrame, schemes: tuple[str, ...], levels: tuple[int, ...], policy: str = "cover", fanout: int = 64) -> DataFrame:
     """The same for nodes accessed."""
-    tree = pack_tree(boxes, fanout)
+    tree = kept_tree(boxes, fanout)
     parts = [tagged(estimate_nodes(windows, boxes, s, h, tree, policy).select("qid", F.col("est").cast("double").alias("est")), scheme=s, h=h) for s in schemes for h in levels]
     return metrics.error_report(union_all(parts), tree_nodes(windows, tree))
 
@@ -73,9 +79,12 @@ def averages(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("P_ROWS
     for name in names:
         boxes = datasets.load(spark, sf_dir, name)
         centres = boxes.select(((F.col("xl") + F.col("xh")) / 2).alias("xl"), ((F.col("yl") + F.col("yh")) / 2).alias("yl"))
-        for kind, windows in (("uni", workload.uniform_windows(spark, n)), ("skew", workload.skew_windows(dh.build_dh(centres, 6), 6, n))):
-            parts.append(tagged(compare_schemes(windows, boxes, ("cd",), (h,), policy), dataset=name, workload=kind, measure="selectivity"))
-            parts.append(tagged(compare_nodes(windows, boxes, ("cd",), (h,), policy), dataset=name, workload=kind, measure="nodes"))
+        # both workloads in one table: numbers from n on are data-driven
+        skew = workload.skew_windows(dh.build_dh(centres, 6), 6, n).withColumn("qid", F.col("qid") + n)
+        windows = workload.uniform_windows(spark, n).unionByName(skew).persist()
+        kind = F.when(F.col("qid") < n, "uni").otherwise("skew").alias("workload")
+        for measure, rep in (("selectivity", compare_schemes(windows, boxes, ("cd",), (h,), policy)), ("nodes", compare_nodes(windows, boxes, ("cd",), (h,), policy))):
+            parts.append(tagged(rep.select(kind, *rep.columns), dataset=name, measure=measure))
     return metrics.error_summary(union_all(parts), "dataset", "workload", "measure")
 
 
