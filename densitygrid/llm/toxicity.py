@@ -66,7 +66,7 @@ class Linear:
 def telling(flat: np.ndarray, of: np.ndarray, y: np.ndarray, least_z: float, most: int) -> np.ndarray:
     """Mask of the features whose share differs between the classes by ``least_z`` standard errors, at most the ``most`` best."""
     n, n1 = len(y), y.sum()
-    all_rows, ones = (np.bincount(flat, x, minlength=1 << HASH_BITS) for x in (np.ones(len(flat)), y[of]))
+    all_rows, ones = (np.bincount(f, minlength=1 << HASH_BITS) for f in (flat, flat[y[of] == 1]))
     share = np.clip(all_rows / n, 1e-9, 1 - 1e-9)
     z = (ones / n1 - (all_rows - ones) / (n - n1)) / np.sqrt(share * (1 - share) * (1 / n1 + 1 / (n - n1)))
     z = np.where(all_rows >= 3, np.abs(z), 0)  # a feature of one or two documents says nothing of others
@@ -75,8 +75,8 @@ def telling(flat: np.ndarray, of: np.ndarray, y: np.ndarray, least_z: float, mos
 
 def fit_linear(rows: list[np.ndarray], before: np.ndarray, y: np.ndarray, rounds: int = 250, rate: float = 0.5, shrink: float = 1e-5, least_z: float = 6.0, most_features: int = 4000) -> Linear:
     """Full-batch adaptive gradients over the telling features; deterministic."""
-    flat = np.concatenate(rows) if rows else np.zeros(0, dtype=np.int64)
-    of = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
+    flat = np.concatenate(rows) if rows else np.zeros(0, dtype=np.int32)
+    of = np.repeat(np.arange(len(rows), dtype=np.int32), [len(r) for r in rows])
     w, c, b = np.zeros(1 << HASH_BITS), np.zeros(before.shape[1]), 0.0
     if not len(y) or y.min() == y.max():
         return Linear(w, c, -4.0 if not len(y) or y.max() == 0 else 4.0)
@@ -141,14 +141,14 @@ def fit_chain(rows: list[np.ndarray], labels: np.ndarray, names: tuple[str, ...]
     return Chain(names, models, np.array(cuts))
 
 
-def train(docs: DataFrame, labels: DataFrame, categories: dict[str, F.Column], most_rows: int = 12000, folds: int = 4) -> Chain:
+def train(docs: DataFrame, labels: DataFrame, categories: dict[str, F.Column], most_rows: int = 8000, folds: int = 4) -> Chain:
     """Fit the chain on ``docs`` joined with ``labels`` by doc_id. ``categories``: name -> 0/1 expression over labels.
 
     Rows with a null label or id take no part. Without labelled rows every probability is near 0.
     """
     names = tuple(categories)
     wanted = labels.select("doc_id", *[e.cast("int").alias(f"_y{k}") for k, e in enumerate(categories.values())]).dropna().dropDuplicates(["doc_id"]).orderBy(F.xxhash64("doc_id"), "doc_id").limit(most_rows)
-    found = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(wanted, "doc_id")
+    found = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(wanted), "doc_id")  # at most most_rows
     cache: dict[str, tuple[int, ...]] = {}
 
     def numbered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -159,7 +159,9 @@ def train(docs: DataFrame, labels: DataFrame, categories: dict[str, F.Column], m
     got = found.mapInArrow(numbered, "doc_id long, row binary, " + ", ".join(f"y{k} int" for k in range(len(names)))).collect()
     got.sort(key=lambda r: (xxhash.xxh64_intdigest(str(r["doc_id"])), r["doc_id"], r["row"]))
     y = np.array([[r[f"y{k}"] for k in range(len(names))] for r in got], dtype=float).reshape(len(got), len(names))
-    return fit_chain([np.frombuffer(r["row"], dtype="<i4").astype(np.int64) for r in got], y, names, folds)
+    rows = [np.frombuffer(r["row"], dtype="<i4") for r in got]
+    del got
+    return fit_chain(rows, y, names, folds)
 
 
 def score(docs: DataFrame, chain: Chain) -> DataFrame:
