@@ -2,8 +2,9 @@
 
 A cell's number is read off digit by digit from the highest bits of its column and row, with one of four
 orientations as the state. Both tables (digit and next state, for each state and quadrant) fit
-in one integer, so that a step is shifts and masks. Steps are chained projections: a single nested
-expression would repeat every step's input and grow exponentially.
+in one integer, so that a step is shifts and masks. The steps are a fold over the bits with one integer as the state:
+a nested expression would repeat every step's input and grow exponentially, and so would
+a chain of projections as soon as a filter on the result is pushed through it.
 """
 
 from __future__ import annotations
@@ -41,23 +42,22 @@ def _entry(packed: int, at: str) -> Column:
 
 def hilbert_key(df: DataFrame, i: str, j: str, h: int, name: str = "key") -> DataFrame:
     """``df`` with the curve number of cell (i, j) of the level-h grid."""
-    keep = [F.col(c) for c in df.columns if c != name]
-    df = df.select(*keep, F.lit(0).cast("long").alias(name), F.lit(0).alias("_state"))
-    for bit in range(h - 1, -1, -1):
-        at = f"_state * 4 + 2 * (shiftright({i}, {bit}) & 1) + (shiftright({j}, {bit}) & 1)"
-        df = df.withColumn("_at", F.expr(at)).select(*keep, (F.col(name) * 4 + _entry(DIGITS, "_at")).alias(name), _entry(STATES, "_at").alias("_state"))
-    return df.select(*keep, name)
+    at = f"(shiftleft(cast(acc & 3 as int), 2) | shiftleft(shiftright({i}, b) & 1, 1) | (shiftright({j}, b) & 1))"
+    step = f"shiftleft(shiftleft(shiftright(acc, 2), 2) | (shiftright({DIGITS}L, shiftleft({at}, 1)) & 3L), 2) | (shiftright({STATES}L, shiftleft({at}, 1)) & 3L)"
+    key = F.expr(f"aggregate(sequence({h - 1}, 0, -1), 0L, (acc, b) -> {step}, acc -> shiftright(acc, 2))") if h else F.lit(0).cast("long")
+    return df.withColumn(name, key)
 
 
 def hilbert_cell(df: DataFrame, key: str, h: int, i: str = "ci", j: str = "cj") -> DataFrame:
-    """``df`` with the column and row of a curve number: the inverse of :func:`hilbert_key`."""
-    keep = [F.col(c) for c in df.columns if c not in (i, j)]
+    """``df`` with the column and row of a curve number: the inverse of :func:`hilbert_key`. The state holds column, row (32 bits) and orientation (2 bits)."""
     quads = sum(v << (2 * n) for n, v in enumerate(QUADRANT))
-    df = df.select(*keep, F.lit(0).alias(i), F.lit(0).alias(j), F.lit(0).alias("_state"))
-    for bit in range(h - 1, -1, -1):
-        df = df.withColumn("_q", _entry(quads, f"_state * 4 + (shiftright({key}, {2 * bit}) & 3)"))
-        df = df.select(*keep, F.expr(f"{i} * 2 + shiftright(_q, 1)").alias(i), F.expr(f"{j} * 2 + (_q & 1)").alias(j), _entry(STATES, "_state * 4 + _q").alias("_state"))
-    return df.select(*keep, i, j)
+    at = f"(shiftleft(cast(acc & 3 as int), 2) | cast(shiftright({key}, 2 * b) & 3 as int))"
+    q = f"(shiftright({quads}L, shiftleft({at}, 1)) & 3L)"
+    turn = f"(shiftleft(cast(acc & 3 as int), 2) | cast({q} as int))"
+    step = f"shiftleft(shiftleft(shiftright(acc, 34), 1) | shiftright({q}, 1), 34) | shiftleft((shiftleft(shiftright(acc, 2) & 4294967295L, 1) | ({q} & 1L)), 2) | (shiftright({STATES}L, shiftleft({turn}, 1)) & 3L)"
+    both = F.expr(f"aggregate(sequence({h - 1}, 0, -1), 0L, (acc, b) -> {step})") if h else F.lit(0).cast("long")
+    spread = df.withColumn("_both", both)
+    return spread.withColumns({i: F.expr("cast(shiftright(_both, 34) as int)"), j: F.expr("cast(shiftright(_both, 2) & 4294967295L as int)")}).drop("_both")
 
 
 def _merge(parts: DataFrame) -> DataFrame:
