@@ -113,16 +113,22 @@ class Chain:
         return out
 
 
-def best_threshold(p: np.ndarray, y: np.ndarray) -> float:
-    """The cut with the best F1 on out-of-fold probabilities, in the middle of the gap around it."""
+def best_threshold(p: np.ndarray, y: np.ndarray, least_precision: float = 0.8) -> float:
+    """The cut with the best F1 on out-of-fold probabilities, in the middle of the gap around it.
+
+    Only cuts that are right in ``least_precision`` of what they flag count; without one nothing is flagged, as
+    clean documents weigh more than missed ones.
+    """
     if not y.any():
         return 1.0
     order = np.argsort(-p, kind="stable")
-    hits = np.cumsum(y[order])
-    f1 = 2 * hits / (np.arange(1, len(y) + 1) + y.sum())
-    k = int(np.argmax(f1))
-    below = p[order[k + 1]] if k + 1 < len(y) else 0.0
-    return float((p[order[k]] + below) / 2)
+    sorted_p = np.append(p[order], 0.0)
+    hits, flagged = np.cumsum(y[order]), np.arange(1, len(y) + 1)
+    fair = (sorted_p[:-1] > sorted_p[1:]) & (hits >= least_precision * flagged)
+    if not fair.any():
+        return 1.0
+    k = int(np.argmax(np.where(fair, 2 * hits / (flagged + y.sum()), -1.0)))
+    return float((sorted_p[k] + sorted_p[k + 1]) / 2)
 
 
 def fit_chain(rows: list[np.ndarray], labels: np.ndarray, names: tuple[str, ...], folds: int = 4) -> Chain:

@@ -1,0 +1,468 @@
+"""Each text operator against a brute-force version, and on awkward rows: nulls, empty and long texts, ties, repeats, empty tables, extra columns."""
+
+import hashlib
+import re
+import zlib
+from collections import Counter, defaultdict
+
+import numpy as np
+import pytest
+import xxhash
+from pyspark.sql import functions as F
+
+from densitygrid.llm import bm25, components, licences, linededup, mixing, packing, permutation, secretscan, simhash, substring, toxicity
+
+WORD = re.compile(r"[^\x20\x09-\x0D]+")
+DOC = "doc_id long, text string, lang string, source string, n_chars long"
+
+
+@pytest.fixture(scope="module")
+def docs(spark, small):
+    return spark.read.parquet(f"{small}/documents.parquet").cache()
+
+
+@pytest.fixture(scope="module")
+def rows(docs):
+    return [(r.doc_id, r.text, r.source) for r in docs.collect()]
+
+
+@pytest.fixture(scope="module")
+def odd(spark):
+    """Nulls everywhere, empty and long texts, repeated rows and ids, and columns whose names clash with the operators' own."""
+    long = " ".join(f"w{i % 977}" for i in range(30_000))
+    data = [(1, None, None, None, None), (2, "", "en", "a", 0), (3, "one two three", "en", "a", 13), (3, "one two three", "en", "a", 13), (None, "one two three four", "en", None, 18), (4, long, "en", "b", len(long)), (5, long, "en", "b", len(long)), (6, "\n \t\n", "en", "b", 4), (6, "other text here", "en", "b", 15)]
+    df = spark.createDataFrame(data, DOC)
+    clash = ("size", "target", "key", "fp", "count", "line", "p_toxic", "copies", "length", "piece", "family", "probability", "rank", "shard", "component_id", "n_lines")
+    return df.select("*", *[F.lit(7).alias(c) for c in clash])
+
+
+@pytest.fixture(scope="module")
+def none(spark):
+    return spark.createDataFrame([], DOC)
+
+
+# --- SimHash ---------------------------------------------------------------------------------
+
+
+def plain_fingerprint(text, k=4):
+    lower = "".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in text or "")
+    words = WORD.findall(lower)
+    if not words:
+        return 0
+    shingles = [" ".join(words[i : i + k]) for i in range(max(1, len(words) - k + 1))]
+    hs = [xxhash.xxh64_intdigest(s.encode(), 42) for s in shingles]
+    return sum((2 * sum(h >> b & 1 for h in hs) > len(hs)) << b for b in range(64))
+
+
+def smallest_reachable(items, link):
+    up = list(range(len(items)))
+
+    def root(i):
+        while up[i] != i:
+            i = up[i]
+        return i
+
+    for i in range(len(items)):
+        for j in range(i):
+            if link(items[i], items[j]):
+                up[root(i)] = root(j)
+    least = {}
+    for i, x in enumerate(items):
+        r = root(i)
+        least[r] = min(least.get(r, x[0]), x[0])
+    return [least[root(i)] for i in range(len(items))]
+
+
+def test_simhash_links(docs, rows):
+    got = {r.doc_id: (r.fingerprint, r.component_id) for r in simhash.near_duplicates(docs).collect()}
+    fps = [(d, plain_fingerprint(t)) for d, t, _ in rows]
+    want = smallest_reachable(fps, lambda a, b: (a[1] ^ b[1]).bit_count() <= 4)
+    assert got == {d: (f"{f:016x}", c) for (d, f), c in zip(fps, want, strict=True)}
+
+
+@pytest.mark.parametrize("limit", [4096, 8])
+def test_simhash_dense_classes(spark, limit):
+    r = np.random.default_rng(1)
+    base = int(r.integers(0, 1 << 63))
+    fps = {base}
+    while len(fps) < 60:
+        f = base
+        for b in r.choice(64, r.integers(0, 4), replace=False):
+            f ^= 1 << int(b)
+        fps.add(f)
+    fps |= {int(x) for x in r.integers(0, 1 << 63, 60)}
+    items = [(f if f < 1 << 63 else f - (1 << 64), f) for f in sorted(fps)]
+    df = spark.createDataFrame([(s,) for s, _ in items], "fp long")
+    stars = {x.v: x.u for x in components.components(simhash.links(df, class_limit=limit)).collect()}
+    want = smallest_reachable(items, lambda a, b: (a[1] ^ b[1]).bit_count() <= 4)
+    assert [stars.get(s, s) for s, _ in items] == want
+
+
+def test_simhash_odd_rows(odd, none):
+    got = sorted(((r.doc_id, r.component_id) for r in simhash.near_duplicates(odd).collect()), key=str)
+    assert len(got) == 9 and (1, 1) in got and (2, 1) in got and (5, 4) in got and got.count((3, 3)) == 2
+    assert simhash.near_duplicates(none).count() == 0
+    kept = simhash.keep_one(odd)
+    assert kept.columns == odd.columns
+    assert sorted((r.doc_id for r in kept.collect()), key=str) == [1, 3, 4, 6, None]
+
+
+def test_components_of_a_path(spark):
+    n = 40
+    path = spark.createDataFrame([(i, i + 1) for i in range(n)], "v long, u long")
+    assert {(r.v, r.u) for r in components.components(path).collect()} == {(i, 0) for i in range(1, n + 1)}
+
+
+# --- substring dedup -----------------------------------------------------------------------------
+
+
+def plain_repeats(texts, window):
+    words = [(d, WORD.findall(t or "")) for d, t in texts]
+    first = {}
+    for d, w in sorted(words, key=lambda x: x[0]):
+        for i in range(len(w) - window + 1):
+            first.setdefault(tuple(w[i : i + window]), d)
+    out = {}
+    for d, w in words:
+        gone = set()
+        for i in range(len(w) - window + 1):
+            if first[tuple(w[i : i + window])] < d:
+                gone.update(range(i, i + window))
+        out[d] = (len(w), len(gone), hashlib.sha256(" ".join(x for i, x in enumerate(w) if i not in gone).encode()).hexdigest())
+    return out
+
+
+def test_substring(docs, rows):
+    got = {r.doc_id: (r.n_words, r.n_removed, hashlib.sha256(r.text.encode()).hexdigest()) for r in substring.remove_repeats(docs).collect()}
+    assert got == plain_repeats([(d, t) for d, t, _ in rows], 13)
+
+
+def test_substring_index_grows_by_batches(docs, tmp_path):
+    whole = {r.doc_id: r.text for r in substring.remove_repeats(docs).collect()}
+    path, got = str(tmp_path / "index"), {}
+    for part in ("doc_id < 60", "doc_id BETWEEN 60 AND 130", "doc_id > 130"):
+        got |= {r.doc_id: r.text for r in substring.remove_repeats(docs.where(part), index=path).collect()}
+    assert got == whole
+    spark = docs.sparkSession
+    substring.compact(spark, path, most_runs=1)
+    runs = spark.read.parquet(f"{path}/runs")
+    assert runs.count() == runs.select("dest").distinct().count()
+    again = substring.remove_repeats(docs.where("doc_id < 60"), index=path)
+    assert again.agg(F.sum("n_words") - F.sum("n_removed")).first()[0] < 0.2 * again.agg(F.sum("n_words")).first()[0]
+
+
+def test_substring_odd_rows(odd, none):
+    got = Counter((r.doc_id, r.n_words, r.n_removed) for r in substring.remove_repeats(odd).collect())
+    assert got == Counter({(1, 0, 0): 1, (2, 0, 0): 1, (3, 3, 0): 2, (None, 4, 0): 1, (4, 30000, 0): 1, (5, 30000, 30000): 1, (6, 0, 0): 1, (6, 3, 0): 1})
+    assert substring.remove_repeats(none).count() == 0
+
+
+def test_equal_first_hashes_are_told_apart():
+    hi, lo, doc = np.array([5, 5, 5, 9], np.uint64), np.array([1, 2, 1, 0], np.uint16), np.array([4, 3, 2, 1])
+    run, entry = substring.sort_run(hi, lo, doc)
+    assert run.doc[entry].tolist() == [2, 3, 2, 1]
+    other, _ = substring.sort_run(np.array([5, 9], np.uint64), np.array([2, 7], np.uint16), np.array([1, 1]))
+    assert substring.look_up(other, run)[entry].tolist() == [substring.NULL_ID, 1, substring.NULL_ID, substring.NULL_ID]
+
+
+# --- packing ----------------------------------------------------------------------------------------
+
+
+def test_packing_round_trip(docs, rows):
+    from tokenizers import Tokenizer
+
+    from densitygrid import _tokenizer_assets
+
+    coder = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
+    got = defaultdict(list)
+    sequences = defaultdict(list)
+    for r in packing.pack(packing.pieces(docs)).collect():
+        got[r.doc_id].append((r.piece, r.start, r.length, r.ids_crc32))
+        sequences[r.sequence_id].append((r.offset, r.length))
+    for d, t, _ in rows:
+        ids = [*coder.encode(t, add_special_tokens=False).ids, 0]
+        want = [(k, a, len(ids[a : a + 2048]), zlib.crc32(np.array(ids[a : a + 2048], "<u4").tobytes())) for k, a in enumerate(range(0, len(ids), 2048))]
+        assert sorted(got[d]) == want
+    total = 0
+    for s in sequences.values():
+        at = 0
+        for offset, length in sorted(s):
+            assert offset == at
+            at += length
+        assert at <= 2048
+        total += at
+    assert len(sequences) <= -(-total // 2048) + 2
+
+
+@pytest.mark.parametrize("text", ["It's 12,5 don't!! <|endoftext|> x", "ÀÉÎ œuvre ß Ünder nb Σας ΟΔΟΣ é ẞ İx", "a\x1cb \x85 日本語 123abc ---...---", "x" * 500 + " ,., 'S 'RE", "×÷ ²³ ½ ﬁ"])
+def test_word_ids_are_the_tokenizers(text):
+    from tokenizers import Tokenizer
+
+    from densitygrid import _tokenizer_assets
+
+    coder = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
+    assert np.frombuffer(packing.word_tokenizer()(text), "<u4").tolist() == coder.encode(text, add_special_tokens=False).ids
+
+
+@pytest.mark.parametrize("histogram", [{}, {2048: 5}, {1: 5000}, {1025: 10}, {700: 3, 648: 9, 1400: 3, 100: 1}, {k: 3 for k in range(1, 2049, 7)}])
+def test_plans_use_each_piece_once(histogram):
+    used = Counter()
+    for p, n in packing.plan(histogram):
+        assert sum(p) <= 2048 and n > 0
+        for x in p:
+            used[x] += n
+    assert used == Counter(histogram)
+
+
+def test_packing_odd_rows(odd, none):
+    got = packing.pack(packing.pieces(odd)).collect()
+    assert Counter(r.doc_id for r in got if r.piece == 0) == Counter([1, 2, 3, 3, None, 4, 5, 6, 6])
+    assert packing.pack(packing.pieces(none)).count() == 0
+
+
+# --- mixing --------------------------------------------------------------------------------------------
+
+
+def plain_targets(sizes):
+    names = sorted((s for s in sizes if s is not None), key=lambda s: s.encode()) + [None] * (None in sizes)
+    weight = {s: 1 + k % 3 for k, s in enumerate(names)}
+    target, free, left = {}, set(names), float(sum(sizes.values()))
+    while free:
+        w = sum(weight[s] for s in free)
+        over = [s for s in free if left * weight[s] / w > 3 * sizes[s]]
+        if not over:
+            target |= {s: left * weight[s] / w for s in free}
+            break
+        for s in over:
+            target[s] = 3.0 * sizes[s]
+            left -= target[s]
+            free.remove(s)
+    return target
+
+
+def test_mix(docs, rows):
+    got = mixing.mix(docs).collect()
+    sizes = Counter()
+    for _, t, s in rows:
+        sizes[s] += len(WORD.findall(t))
+    want = plain_targets(sizes)
+    taken = Counter()
+    for r in got:
+        assert r.source_size == sizes[r.source] and r.target == pytest.approx(want[r.source]) and 0 <= r.taken <= 3 * r.size
+        taken[r.source] += r.taken
+    biggest = defaultdict(int)
+    for r in got:
+        biggest[r.source] = max(biggest[r.source], r.size)
+    assert all(abs(taken[s] - want[s]) <= biggest[s] for s in sizes)
+    again = mixing.mix(docs.repartition(7, "text")).collect()
+    assert sorted((r.doc_id, r.copies) for r in got) == sorted((r.doc_id, r.copies) for r in again)
+
+
+@pytest.mark.parametrize("sizes", [{"a": 1, "b": 100, "c": 100}, {"a": 5, "b": 1, "c": 1, "d": 400, None: 3}, {"z": 7}, {"a": 10, "b": 0}])
+def test_targets_stop_and_are_shared_again(spark, sizes):
+    df = spark.createDataFrame(list(sizes.items()), "source string, source_size long")
+    got = {r.source: r.target for r in mixing.source_targets(df).collect()}
+    assert got == pytest.approx(plain_targets(sizes))
+
+
+def test_mix_odd_rows(odd, none):
+    got = mixing.mix(odd)
+    assert got.count() == 9 and got.where("taken > 3 * size OR taken < 0").isEmpty()
+    assert got.where("source IS NULL").count() == 2
+    assert mixing.mix(none).count() == 0
+    back = mixing.repeat_copies(odd)
+    assert back.columns == odd.columns and back.count() == got.agg(F.sum("copies")).first()[0]
+
+
+# --- line dedup -----------------------------------------------------------------------------------------
+
+
+def test_line_dedup(docs, rows):
+    got = {r.doc_id: (r.text, r.n_dropped) for r in linededup.drop_lines(docs, "source", "text", min_repeats=2).collect()}
+    pages, has = Counter(s for *_, s in rows), Counter()
+    for _, t, s in rows:
+        has.update({(s, x.strip(" ")) for x in t.split("\n") if x.strip(" ")})
+    bad = {k for k, n in has.items() if pages[k[0]] >= 10 and n >= 2 and n > 0.1 * pages[k[0]]}
+    for d, t, s in rows:
+        kept = [x for x in t.split("\n") if (s, x.strip(" ")) not in bad]
+        assert got[d] == ("\n".join(kept), len(t.split("\n")) - len(kept))
+    assert any(n for _, n in got.values())
+
+
+def test_line_dedup_odd_rows(spark, odd, none):
+    got = linededup.drop_lines(odd, "source", "text")
+    assert got.count() == 9 and got.where("text IS NULL").count() == 1
+    assert linededup.drop_lines(none, "source", "text").count() == 0
+    pages = spark.createDataFrame([(k, "h", f"menu\nown {k}\nmenu") for k in range(20)] + [(99, None, "menu\nx")], "page_id long, host string, text string")
+    out = {r.page_id: (r.text, r.n_dropped) for r in linededup.drop_lines(pages, "host", "text").collect()}
+    assert out[3] == ("own 3", 2) and out[99] == ("menu\nx", 0)
+
+
+def test_html_lines(spark):
+    df = spark.createDataFrame([("<html><script>a<b</script><p>One</p><!-- no --><ul><li>Two <b>x</b></li></ul>",)], "html string")
+    assert [x for x in df.select(linededup.html_lines("html")).first()[0].split("\n") if x] == ["One", "Two x"]
+
+
+# --- secrets ---------------------------------------------------------------------------------------------
+
+
+def plain_base(text):
+    text = text or ""
+    found = [(m.start(), 0, f"assign:{m.start()}:{m.end()}") for m in re.finditer(r"(?i:(password|passwd|secret|token|api_?key))[\"']?\x20*[:=]\x20*[\"']?([A-Za-z0-9+/_.=-]+)", text) if len(m[2]) >= 8]
+    found += [(m.start(), 1, f"access:{m.start()}:{m.end()}") for m in re.finditer(r"AKIA[A-Z0-9]+", text) if len(m[0]) >= 16]
+    found += [(m.start(), 2, f"hex:{m.start()}:{m.end()}") for m in re.finditer(r"[0-9a-f]+", text) if len(m[0]) >= 32]
+    return ",".join(x for *_, x in sorted(found))
+
+
+def test_secrets(docs, rows):
+    got = {r.doc_id: r for r in secretscan.scan(docs).collect()}
+    assert {d: r.base for d, r in got.items()} == {d: plain_base(t) for d, t, _ in rows}
+    for r in got.values():
+        assert set(filter(None, r.base.split(","))) <= set(r.spans_text.split(","))
+
+
+def test_weak_values_need_company():
+    value = "q7Xk29LmPz81RtVw4"
+    kinds = lambda t: [s[2] for s in secretscan.linked_spans(t, secretscan.base_spans(t), 200)]
+    assert kinds(f"note {value} end") == []
+    assert kinds(f"user=anna note {value} end") == ["identifier", "linked"]
+    assert kinds(f"db.internal.example:5432 {value}") == ["endpoint", "linked"]
+    assert kinds(f"user=anna\n\nnote {value} end") == []
+    assert kinds(f"user=anna {'word ' * 100}{value}") == []
+
+
+def test_secrets_odd_rows(odd, none, spark):
+    got = secretscan.scan(odd)
+    assert got.count() == 9 and got.where("base <> ''").isEmpty()
+    assert secretscan.scan(none).count() == 0
+    t = spark.createDataFrame([(1, "é😀 password: 'abc' TOKEN=\"abcdefgh1\" AKIAABCDEFGHIJKL " + "0" * 40)], "doc_id long, text string")
+    r = secretscan.scan(t).first()
+    assert (r.n_assign, r.n_access, r.n_hex, r.base) == (1, 1, 1, plain_base(t.first().text))
+
+
+# --- search ----------------------------------------------------------------------------------------------
+
+
+def test_bm25_is_exact(docs, rows, spark, small):
+    index = bm25.build_index(docs, buckets=16, shard_words=5_000).cache()
+    queries = [(r.item_id, r.text) for r in spark.read.parquet(f"{small}/benchmark.parquet").limit(12).collect()] + [(900, "the of"), (901, "nowhere-word"), (902, "")]
+    got = defaultdict(list)
+    for r in bm25.search(index, queries, 10, buckets=16).orderBy("query_id", "rank").collect():
+        got[r.query_id].append((r.doc_id, round(r.score, 9)))
+    bags = {d: Counter(bm25.terms_of(t)) for d, t, _ in rows}
+    n, mean = len(bags), sum(sum(b.values()) for b in bags.values()) / len(bags)
+    df = Counter(t for b in bags.values() for t in b)
+    for q, text in queries:
+        best = []
+        for d, b in bags.items():
+            s = sum(m * np.log(1 + (n - df[t] + 0.5) / (df[t] + 0.5)) * 2.2 * b[t] / (b[t] + 1.2 * (0.25 + 0.75 * sum(b.values()) / mean)) for t, m in Counter(bm25.terms_of(text)).items() if t in b)
+            if s > 0:
+                best.append((d, round(s, 9)))
+        assert [x[1] for x in got[q]] == pytest.approx([x[1] for x in sorted(best, key=lambda x: (-x[1], x[0]))[:10]])
+        assert [x[0] for x in got[q]] == [x[0] for x in sorted(best, key=lambda x: (-x[1], x[0]))[:10]]
+
+
+def test_bm25_odd_rows(odd, none, spark):
+    index = bm25.build_index(odd)
+    assert [r.doc_id for r in bm25.search(index, [(1, "two three")]).orderBy("rank").collect()][:2] == [3, 3]
+    assert bm25.search(bm25.build_index(none), [(1, "two")]).count() == 0
+
+
+def test_neighbours_recall_and_order(spark):
+    v = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet")
+    got = defaultdict(list)
+    for r in permutation.nearest(v, v.where("vec_id % 20 = 0"), least=100, shard_rows=1500).orderBy("query_id", "rank").collect():
+        got[r.query_id].append((r.vec_id, r.score))
+    table = {r.vec_id: np.array(r.embedding, float) for r in v.collect()}
+    ids = np.array(sorted(table))
+    x = np.stack([table[i] for i in ids])
+    hits = 0
+    for q, found in got.items():
+        scores = x @ table[q]
+        order = [int(ids[i]) for i in np.lexsort((ids, -scores)) if ids[i] != q][:20]
+        hits += len({i for i, _ in found} & set(order))
+        assert [s for _, s in found] == pytest.approx([float(table[i] @ table[q]) for i, _ in found])
+        assert [s for _, s in found] == sorted((s for _, s in found), reverse=True) and len(found) == 20
+    assert hits / (20 * len(got)) >= 0.9
+
+
+def test_neighbours_odd_rows(spark):
+    rows = [(0, [1.0, 0.0]), (1, [1.0, 0.0]), (2, [1.0, 0.0]), (3, [0.0, 0.0]), (4, None), (5, [1.0, None]), (6, [float("nan"), 1.0]), (7, [float("inf"), 1.0]), (8, [0.0, 1.0]), (None, [1.0, 1.0]), (9, [1.0])]
+    v = spark.createDataFrame(rows, "vec_id long, embedding array<double>").withColumn("rank", F.lit(1))
+    got = [(r.query_id, r.rank, r.vec_id) for r in permutation.nearest(v, v.where("vec_id in (0, 3, 4)"), k=2).orderBy("query_id", "rank").collect()]
+    assert got == [(0, 1, 1), (0, 2, 2)]
+    assert permutation.nearest(v.limit(0), v).count() == 0
+
+
+# --- classifiers -------------------------------------------------------------------------------------------
+
+
+def test_toxicity_on_documents_not_seen(spark):
+    sf = "/root/testdata/sf0.01"
+    docs, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
+    chain = toxicity.train(docs, labels.where("doc_id % 4 <> 0"), toxicity.categories())
+    held = toxicity.score(docs, chain).join(labels.where("doc_id % 4 = 0").select("doc_id", "toxic"), "doc_id")
+    n = held.groupBy("toxic", "is_toxic").count().collect()
+    table = {(r.toxic, r.is_toxic): r["count"] for r in n}
+    assert table.get((0, True), 0) <= 2 and table.get((1, True), 0) >= table.get((1, False), 0)
+
+
+def test_nothing_is_flagged_without_a_fair_cut():
+    assert toxicity.best_threshold(np.full(10, 0.3), np.array([1, 0] * 5)) == 1.0
+    assert toxicity.best_threshold(np.array([0.9, 0.8, 0.1]), np.array([1, 1, 0])) == pytest.approx(0.45)
+
+
+def test_chain_passes_probabilities_on():
+    rows = [np.array([1 + (i % 2), 10 + i % 7]) for i in range(200)]
+    y = np.array([[i % 2, i % 2] for i in range(200)], float)
+    chain = toxicity.fit_chain(rows, y, ("first", "second"))
+    assert chain.models[1].chained.shape == (1,)
+    p = chain.probabilities(rows)
+    assert ((p > chain.thresholds) == (y == 1)).all()
+
+
+def test_toxicity_odd_rows(spark, odd, none):
+    labels = spark.createDataFrame([(3, 1, 0), (4, 1, None), (None, 1, 1)], "doc_id long, quality int, toxic int")
+    got = toxicity.score(odd, toxicity.train(odd, labels, toxicity.categories()))
+    assert got.count() == 9 and got.where("is_toxic").isEmpty()
+    assert toxicity.score(none, toxicity.train(none, labels, toxicity.categories())).count() == 0
+
+
+def test_licences(spark, odd, none):
+    lines = [("Released under the MIT License.", "mit"), ("Licensed under CC BY-NC 4.0.", "cc-by-nc"), ("Licensed under the Apache License, Version 2.0.", "apache-2.0"), ("This work is licensed under the GNU General Public License, version 3.", "gpl"), ("The driver found his licence in the car.", "unknown"), ("See below. Released under the MIT License, as before.", "mit")]
+    df = spark.createDataFrame([(i, f"first\n{t}\nlast") for i, (t, _) in enumerate(lines)], "doc_id long, text string")
+    got = {r.doc_id: r for r in licences.scan(df).collect()}
+    assert {i: r.family for i, r in got.items()} == {i: f for i, (_, f) in enumerate(lines)}
+    assert all(r.paragraph == 1 and r.confirmed == (r.family != "unknown") for r in got.values())
+    assert licences.scan(odd).count() == 0 and licences.scan(none).count() == 0
+
+
+def test_licence_model_on_held_out_notices():
+    weights, bias, heat = licences.model()
+    names = [*licences.TEMPLATES, licences.UNKNOWN]
+    held, right = licences.examples(3, 99), 0
+    for grams, y in held:
+        z = np.array(bias) + sum((np.array(weights[g]) for g in sorted(grams) if g in weights), np.zeros(len(names)))
+        right += int(z.argmax()) == y
+    assert right / len(held) > 0.9
+
+
+# --- pipeline -------------------------------------------------------------------------------------------------
+
+
+def test_pipeline_stages(spark, small):
+    import corpus_pipeline as p
+
+    docs = spark.read.parquet(f"{small}/documents.parquet")
+    start = docs.columns
+    seen = [docs.count()]
+    for name, stage in p.STAGES[:-1]:
+        docs = stage(spark, docs, small).cache()
+        assert docs.columns == start, name
+        seen.append(docs.count())
+    assert seen[1] <= seen[0] and seen[2] == seen[1] and 0 < seen[3] < seen[2]
+    packed = p.STAGES[-1][1](spark, docs, small)
+    assert packed.where("piece = 0").count() == seen[4]
+    assert packed.groupBy("sequence_id").agg(F.sum("length").alias("n")).where("n > 2048").isEmpty()
+    for _, stage in p.STAGES[:-1]:
+        assert stage(spark, docs.limit(0), small).count() == 0
