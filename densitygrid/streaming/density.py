@@ -10,7 +10,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.streaming.stateful_processor import StatefulProcessor, StatefulProcessorHandle
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.grid import cell
 from ..operators.model import overlaps
@@ -71,32 +71,26 @@ def maintained_file(spark: SparkSession, path: str, h: int) -> DataFrame:
     return prefix_2d(densify(counts, h, ["bs"]), ["bs"])
 
 
-class Decaying(StatefulProcessor):
-    """A counter for each cell that halves with every ``half_life_s`` of event time; a counter not touched for ten half-lives expires."""
-
-    def __init__(self, half_life_s: float = 86_400.0):
-        self.half = half_life_s
-
-    def init(self, handle: StatefulProcessorHandle) -> None:
-        self.state = handle.getValueState("weight", "weight double, at double", int(self.half * 10_000))
-
-    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timer_values) -> Iterator[pd.DataFrame]:
-        weight, last = self.state.get() if self.state.exists() else (0.0, 0.0)
-        for part in rows:
-            for at in sorted(part["seconds"].tolist()):
-                weight = weight * 0.5 ** (max(0.0, at - last) / self.half) + 1
-                last = max(at, last)
-        self.state.update((weight, last))
+def decaying_counts(points: DataFrame, h: int, half_life_s: float = 86_400.0) -> DataFrame:
+    """``[ci, cj, weight]`` on every touch of a cell: a counter that halves with every ``half_life_s`` of event time.
+
+    A counter that is not touched for ten half-lives of processing time is dropped.
+    """
+
+    def touch(key: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut:
+            state.remove()
+            return
+        weight, last = state.get if state.exists else (0.0, 0.0)
+        for at in sorted(x for part in parts for x in part["seconds"].tolist()):
+            weight = weight * 0.5 ** (max(0.0, at - last) / half_life_s) + 1
+            last = max(at, last)
+        state.update((weight, last))
+        state.setTimeoutDuration(int(half_life_s * 10_000))
         yield pd.DataFrame({"ci": [key[0]], "cj": [key[1]], "weight": [weight]})
 
-    def close(self) -> None:
-        pass
-
-
-def decaying_counts(points: DataFrame, h: int, half_life_s: float = 86_400.0) -> DataFrame:
-    """``[ci, cj, weight]`` on every touch of a cell. Needs the RocksDB state store."""
     cells = points.select(cell("xl", h).alias("ci"), cell("yl", h).alias("cj"), (F.unix_micros("at") / 1e6).alias("seconds"))
-    return cells.groupBy("ci", "cj").transformWithStateInPandas(Decaying(half_life_s), "ci int, cj int, weight double", "Update", "processingTime")
+    return cells.groupBy("ci", "cj").applyInPandasWithState(touch, "ci int, cj int, weight double", "weight double, at double", "update", GroupStateTimeout.ProcessingTimeTimeout)
 
 
 def drain(stream: DataFrame, name: str, mode: str = "complete") -> DataFrame:

@@ -106,14 +106,17 @@ def test_maintained_stream_equals_batch(spark, small, tmp_path):
     assert kept == {(r.ci, r.cj): r.bs for r in cd.build_cd(batch, 4, "single").collect()}
 
 
-def test_decaying_counts(spark, small):
-    spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
-    try:
-        points = density.unit_points(density.event_stream(spark, f"{small}/events.parquet"), "2024-01-01", 31, 512.0)
-        got = density.drain(density.decaying_counts(points, 2), "decaying", "update")
-        assert got.count() > 0 and got.where("weight < 1").isEmpty()
-    finally:
-        spark.conf.unset("spark.sql.streaming.stateStore.providerClass")
+def test_decaying_counts(spark, small, tmp_path):
+    points = density.unit_points(density.event_stream(spark, f"{small}/events.parquet"), "2024-01-01", 31, 512.0)
+    got = []
+
+    def keep(batch, _):
+        got.extend(batch.collect())
+
+    query = density.decaying_counts(points, 2).writeStream.outputMode("update").foreachBatch(keep).option("checkpointLocation", str(tmp_path / "ck")).trigger(once=True).start()
+    query.awaitTermination(60)
+    query.stop()
+    assert got and all(r.weight >= 1 for r in got)
 
 
 def test_window_source_equals_expression(spark):
