@@ -21,7 +21,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .base import read
+from .base import materialise, read
 
 UNKNOWN = "unknown"
 
@@ -217,6 +217,7 @@ def scan(docs: DataFrame, least_probability: float = 0.5, least_similarity: floa
     names = [*TEMPLATES, UNKNOWN]
     text = F.col(text_col).cast("string")
     found = docs.where(text.rlike(ANCHORS)).select(F.col(id_col).cast("long").alias("doc_id"), F.posexplode(F.split(text, r"\n")).alias("paragraph", "text")).where(F.col("text").rlike(ANCHORS))
+    found = materialise(found, "licence-paragraphs")  # the texts are searched once
     # each distinct paragraph is scored once, however many documents carry it
     distinct = found.groupBy("text").agg(F.count("*").alias("_rows")).select("text", word_column(F.col("text")).alias("words"))
     table = _table(spark, [{"gram": g, "w": w} for g, w in weights.items()], "gram string, w array<double>")
