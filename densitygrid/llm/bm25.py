@@ -39,7 +39,7 @@ def bucket_of(term: bytes, buckets: int) -> int:
     return xxhash.xxh32_intdigest(term) % buckets
 
 
-def build_index(docs: DataFrame, buckets: int = 256, shard_words: int = 1_500_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def build_index(docs: DataFrame, buckets: int = 2048, shard_words: int = 1_500_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Rows of ``INDEX``: for each shard, one with its documents (bucket -1) and one for each bucket of its terms.
 
     A shard is a run of documents of one input partition of about ``shard_words`` words. Null texts are documents without
@@ -163,7 +163,7 @@ def wand(lists: list[Postings], lengths: list[int], ids: list[int], k: int) -> l
     return [(s, -i) for s, i in best]
 
 
-def search(index: DataFrame, queries: list[tuple[int, str]], k: int = 10, buckets: int = 256, k1: float = 1.2, b: float = 0.75) -> DataFrame:
+def search(index: DataFrame, queries: list[tuple[int, str]], k: int = 10, buckets: int = 2048, k1: float = 1.2, b: float = 0.75) -> DataFrame:
     """``[query_id, rank, doc_id, score]`` for a batch of queries; documents without a term of the query do not appear.
 
     ``index`` is a written table of :func:`build_index`. The batch is what the driver sends out: it and the
