@@ -71,8 +71,10 @@ class Shard:
                 scores = self.x[near] @ queries[at + j]
                 if len(scores) > k:
                     level = np.partition(scores, len(scores) - k)[len(scores) - k]
-                    best = (scores >= level).nonzero()[0]
-                    near, scores = near[best], scores[best]
+                    best = (scores >= level - 1e-9 * np.abs(scores).max()).nonzero()[0]
+                    near = near[best]
+                # a matrix product may round equal rows differently by place; these sums do not, so equal vectors tie
+                scores = (self.x[near] * queries[at + j]).sum(1)
                 best = np.lexsort((self.ids[near], -scores))[:k]
                 yield np.full(len(best), ids[at + j]), self.ids[near[best]], scores[best]
 
