@@ -21,13 +21,14 @@ from pyspark.sql import functions as F
 
 from .base import by_value, read
 
-# The base kinds, in their order, and the weak parts.
+# The base kinds, in their order, and the weak parts. A part that starts with a run of letters starts where the
+# run does: tried at each of its letters, a very long run would take time by its square.
 ASSIGN = re.compile(r"(password|passwd|secret|token|api_?key)[\"']?\x20*[:=]\x20*[\"']?([A-Za-z0-9+/_.=-]+)", re.IGNORECASE | re.ASCII)
 ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]{32,}")
-IDENTIFIER = re.compile(r"(?:user(?:name)?|login|account|client_?id|key_?id|access_?key)[\"']?\x20*[:=]\x20*[\"']?[A-Za-z0-9@._-]{3,}|[A-Za-z0-9._-]+@[A-Za-z0-9.-]+\.[a-z]{2,}", re.IGNORECASE | re.ASCII)
+IDENTIFIER = re.compile(r"(?:user(?:name)?|login|account|client_?id|key_?id|access_?key)[\"']?\x20*[:=]\x20*[\"']?[A-Za-z0-9@._-]{3,}|(?<![A-Za-z0-9._-])[A-Za-z0-9._-]+@[A-Za-z0-9.-]+\.[a-z]{2,}", re.IGNORECASE | re.ASCII)
 VALUE = re.compile(r"(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_-]{16,}={0,2}(?![A-Za-z0-9+/_=-])", re.ASCII)
-ENDPOINT = re.compile(r"(?:https?|jdbc:[a-z]+|postgres(?:ql)?|mysql|mongodb|redis|amqp|s3)://[^\s\"'<>]+|\b[a-z0-9-]+(?:\.[a-z0-9-]+)+:\d{2,5}\b", re.ASCII)
+ENDPOINT = re.compile(r"(?:https?|jdbc:[a-z]+|postgres(?:ql)?|mysql|mongodb|redis|amqp|s3)://[^\s\"'<>]+|(?<![A-Za-z0-9.-])[a-z0-9-]+(?:\.[a-z0-9-]+)+:\d{2,5}\b", re.ASCII)
 PARAGRAPH = re.compile(r"\n[ \t\r]*\n")
 
 KINDS = ("assign", "access", "hex", "linked", "identifier", "endpoint")
