@@ -3,7 +3,8 @@
 1. Every text gets a 64-bit fingerprint: the majority of the hash bits of its word shingles.
 2. Equal fingerprints are merged first, so a group of exact copies is one vertex.
 3. Fingerprints meet in classes. Two that differ in at most ``bits`` bits agree on at
-   least two of ``bits + 2`` blocks of bits, so a class for each pair of blocks loses no link.
+   least ``agree`` of ``bits + agree`` blocks of bits, so a class for each choice of so many blocks loses no link. More
+   agreeing blocks make more and smaller classes; how many is chosen by the number of fingerprints.
 4. Within a class, a table of Hamming distances to reference fingerprints (pivots) is
    computed once; by the triangle inequality a pair whose tables differ by more than ``bits`` in
    any column cannot link and is discarded. Survivors are verified on the fingerprints.
@@ -15,12 +16,13 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .base import by_value, materialise, read
@@ -59,13 +61,18 @@ def fingerprints(docs: DataFrame, shingle_words: int = 4, id_col: str = "doc_id"
     return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "id long, fp long")
 
 
-def block_keys(fp: str, bits: int) -> list:
-    """One class key for each pair of the ``bits + 2`` blocks."""
-    n = bits + 2
+def agreeing_blocks(fingerprints: int) -> int:
+    """So many that a class has some tens of fingerprints on average (about 10.5, 9, 8 bits a block at 4 differing bits)."""
+    return 2 if fingerprints < 1 << 26 else 3 if fingerprints < 1 << 33 else 4
+
+
+def block_keys(fp: str, bits: int, agree: int = 2) -> list:
+    """One class key for each choice of ``agree`` of the ``bits + agree`` blocks; links are found by any choice."""
+    n = bits + agree
     edges = [64 * i // n for i in range(n + 1)]
     part = [F.shiftrightunsigned(fp, edges[i]).bitwiseAND(F.lit((1 << (edges[i + 1] - edges[i])) - 1)) for i in range(n)]
     wide = 64 // n + 1
-    return [F.shiftleft(part[a], wide).bitwiseOR(part[b]).bitwiseOR(F.lit(k << (2 * wide))) for k, (a, b) in enumerate(combinations(range(n), 2))]
+    return [reduce(Column.bitwiseOR, [F.shiftleft(part[b], wide * i) for i, b in enumerate(chosen)], F.lit(k << (agree * wide))) for k, chosen in enumerate(combinations(range(n), agree))]
 
 
 def pivots(count: int) -> np.ndarray:
@@ -106,10 +113,10 @@ def small_class_links(rows: np.ndarray, refs: np.ndarray, bits: int) -> tuple[np
     return x[sure], y[sure]
 
 
-def links(fps: DataFrame, bits: int = 4, n_pivots: int = 12, class_limit: int = 4096, small: int = 8) -> DataFrame:
+def links(fps: DataFrame, bits: int = 4, agree: int = 2, n_pivots: int = 12, class_limit: int = 4096, small: int = 8) -> DataFrame:
     """Distinct ``fps[fp]`` -> ``[v, u]``: links that connect exactly what all pairs within ``bits`` bits connect."""
     refs = pivots(n_pivots)
-    keyed = fps.select("fp", F.explode(F.array(*block_keys("fp", bits))).alias("key"))
+    keyed = fps.select("fp", F.explode(F.array(*block_keys("fp", bits, agree))).alias("key"))
     large = materialise(keyed.groupBy("key").count().where(F.col("count") > class_limit).select("key", F.ceil(F.col("count") / class_limit).cast("int").alias("parts")), "large-classes")
     mine, other = F.pmod(F.xxhash64("fp"), F.col("parts")).cast("int"), F.col("other")
     dealt = keyed.join(large, "key", "left").select("fp", "key", mine.alias("mine"), F.explode(F.sequence(F.lit(0), F.coalesce("parts", F.lit(1)) - 1)).alias("other"))
@@ -145,7 +152,8 @@ def near_duplicates(docs: DataFrame, shingle_words: int = 4, bits: int = 4, id_c
     """
     known = materialise(fingerprints(docs, shingle_words, id_col, text_col), "fingerprints")
     distinct = materialise(known.groupBy("fp").agg(F.min("id").alias("least")), "distinct-fingerprints")
-    stars = components(links(distinct.select("fp"), bits, **options))
+    agree = options.pop("agree", None) or agreeing_blocks(distinct.count())
+    stars = components(links(distinct.select("fp"), bits, agree, **options))
     rooted = distinct.join(stars.select(F.col("v").alias("fp"), F.col("u").alias("root")), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
     least = rooted.groupBy("root").agg(F.min("least").alias("component_id"))
     member = rooted.join(least, "root").select("fp", "component_id")
