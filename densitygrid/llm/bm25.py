@@ -16,6 +16,7 @@ import math
 from bisect import bisect_left
 from collections import Counter
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -238,11 +239,28 @@ def search(index: DataFrame, queries: list[tuple[int, str]], k: int = 10, bucket
     return local.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "doc_id", "score")
 
 
+def search_blocks(index: DataFrame, queries: DataFrame, id_col: str, text_col: str, block: int = 5000, **options) -> DataFrame:
+    """:func:`search` for a table of queries, in blocks of so many: the driver never holds more, and each block reads its own terms only.
+
+    Null texts and ids ask nothing; rows that repeat an id are one query, of which the first text by order counts. An empty table gives no rows.
+    """
+    asked = queries.select(F.col(id_col).cast("long").alias("q"), F.col(text_col).cast("string").alias("t")).dropna().groupBy("q").agg(F.min("t").alias("t"))
+    found, held = [], []
+    for r in asked.toLocalIterator():
+        held.append((r["q"], r["t"]))
+        if len(held) == block:
+            found.append(search(index, held, **options))
+            held = []
+    if held or not found:
+        found.append(search(index, held, **options))
+    return reduce(DataFrame.unionByName, found)
+
+
 def op7_bm25(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The passages of ``benchmark`` whose id is divisible by 20, against all documents."""
     index = materialise(build_index(read(spark, sf_dir, "documents")), "inverted-index")
-    asked = read(spark, sf_dir, "benchmark").where((F.col("item_id") % 20 == 0) & F.col("text").isNotNull()).collect()
-    return search(index, [(r["item_id"], r["text"]) for r in asked]).withColumn("score", F.round("score", 6))
+    asked = read(spark, sf_dir, "benchmark").where(F.col("item_id") % 20 == 0)
+    return search_blocks(index, asked, "item_id", "text").withColumn("score", F.round("score", 6))
 
 
 OP7_SQL = r"""
