@@ -5,8 +5,10 @@ independent second hash that verify a match. The hash space is dealt into bucket
 sorted immutable runs (hash, smallest document id). A batch of new windows is sorted, merge-joined with each run, verified,
 answered, and becomes a run of its own; runs of like size are then compacted into one.
 
-Only hashes travel to the buckets, packed by chunk of documents, and one bit for each window travels
-back; the chunk's texts, compressed, meet their bits, and words under a repeated window go.
+Only hashes travel to the buckets, packed by chunk of documents. A chunk states each of its distinct windows once, with the
+oldest of its own documents that has it, so a passage of a third of all documents costs its bucket one entry a
+chunk. One bit for each entry travels back (did an older document elsewhere have it?); the chunk's texts, compressed, meet their
+bits, and words under a window that an older document has, here or elsewhere, go.
 Documents are read twice, and both reads must give the same rows in the same order: pass a
 table of files (or a checkpoint), as the chunks' check sums are compared and a difference is an error.
 """
@@ -80,17 +82,20 @@ class Chunk:
     raws: list[bytes]
     words: list[np.ndarray]
 
-    def windows(self, window: int, buckets: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """Hashes, document number and word place of all windows in order of bucket, and the buckets' edges."""
+    def windows(self, window: int, buckets: int) -> Windows:
         sizes = np.array([len(w) for w in self.words])
         flat = np.concatenate(self.words) if self.words else np.zeros(0, np.uint64)
         hi, lo = window_hashes(flat, window)
         doc = np.repeat(np.arange(len(sizes)), sizes)
-        whole = (doc[: len(hi)] == doc[window - 1 :]).nonzero()[0] if len(hi) else np.zeros(0, np.int64)
-        bucket = ((hi[whole] >> np.uint64(40)) % np.uint64(buckets)).astype(np.uint32)
-        whole = whole[np.argsort(bucket, kind="stable")]
+        place = (doc[: len(hi)] == doc[window - 1 :]).nonzero()[0] if len(hi) else np.zeros(0, np.int64)
+        own = self.ids[doc[place]]
+        run, entry = sort_run(hi[place], lo[place], own)
+        bucket = ((run.hi >> np.uint64(40)) % np.uint64(buckets)).astype(np.uint32)
+        order = np.lexsort((run.doc, bucket))
+        number = np.empty(len(order), np.int64)
+        number[order] = np.arange(len(order))
         edges = np.concatenate(([0], np.cumsum(np.bincount(bucket, minlength=buckets))))
-        return hi[whole], lo[whole], doc[whole], whole, edges
+        return Windows(Run(run.hi[order], run.lo[order], run.doc[order]), edges, place, own, number[entry])
 
 
 def chunks(batches: Iterator[pa.RecordBatch], hasher: WordHasher | None) -> Iterator[Chunk]:
@@ -126,6 +131,17 @@ class Run:
     doc: np.ndarray
 
 
+@dataclass
+class Windows:
+    """A chunk's distinct windows by bucket (``edges``) and oldest document, and all of them: word place, document, entry."""
+
+    distinct: Run
+    edges: np.ndarray
+    place: np.ndarray
+    own: np.ndarray
+    entry: np.ndarray
+
+
 def sort_run(hi: np.ndarray, lo: np.ndarray, doc: np.ndarray) -> tuple[Run, np.ndarray]:
     """A run, and for each row the number of its entry in it."""
     order = np.argsort(hi, kind="stable")
@@ -191,17 +207,17 @@ def _parcels(rows: list[tuple]) -> pa.RecordBatch:
 
 
 def hash_parcels(docs: DataFrame, window: int, buckets: int) -> DataFrame:
-    """For each chunk and bucket: document ids with their numbers of windows, and the window hashes."""
+    """For each chunk and bucket: document ids with their numbers of entries, and the distinct window hashes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for c in chunks(batches, WordHasher()):
-            hi, lo, doc, _, edges = c.windows(window, buckets)
+            w = c.windows(window, buckets)
             rows = []
-            for k in (np.diff(edges) > 0).nonzero()[0].tolist():
-                a, b = edges[k], edges[k + 1]
-                there, many = np.unique(doc[a:b], return_counts=True)
-                head = _squeeze(np.diff(c.ids[there], prepend=0), many.astype(np.int64))
-                rows.append((0, k, c.number, head, hi[a:b].tobytes() + lo[a:b].tobytes()))
+            for k in (np.diff(w.edges) > 0).nonzero()[0].tolist():
+                a, b = w.edges[k], w.edges[k + 1]
+                there, many = np.unique(w.distinct.doc[a:b], return_counts=True)
+                head = _squeeze(np.diff(there, prepend=0), many.astype(np.int64))
+                rows.append((0, k, c.number, head, w.distinct.hi[a:b].tobytes() + w.distinct.lo[a:b].tobytes()))
             if rows:
                 yield _parcels(rows)
 
@@ -279,7 +295,7 @@ def text_parcels(docs: DataFrame) -> DataFrame:
 
 
 def apply_bits(parcels: DataFrame, partitions: int, window: int, buckets: int) -> DataFrame:
-    """Texts and bits by chunk -> each document without the words under repeated windows."""
+    """Texts and bits by chunk -> each document without the words under windows that an older document has."""
 
     def clean(rows: list[tuple], hasher: WordHasher) -> pa.RecordBatch:
         texts = [r for r in rows if r[0] == 0]
@@ -289,25 +305,25 @@ def apply_bits(parcels: DataFrame, partitions: int, window: int, buckets: int) -
         edges = np.concatenate(([0], np.cumsum(sizes)))
         body = zstandard.decompress(texts[0][4])
         raws = [body[a:b] for a, b in zip(edges[:-1], edges[1:], strict=True)]
-        bits = {r[1]: r[4] for r in rows if r[0] == 1}
-        if bits:
-            c = Chunk(0, ids, raws, [hasher(r) for r in raws])
-            _, _, _, place, at = c.windows(window, buckets)
-            words_at = np.concatenate(([0], np.cumsum([len(w) for w in c.words])))
-            step = np.zeros(words_at[-1] + 1, np.int32)
-            for k, packed in bits.items():
-                n = at[k + 1] - at[k]
-                packed = np.frombuffer(zstandard.decompress(packed), np.uint8)
-                if len(packed) != (n + 7) // 8:
+        c = Chunk(0, ids, raws, [hasher(r) for r in raws])
+        w = c.windows(window, buckets)
+        older = np.zeros(len(w.distinct.hi), bool)
+        for r in rows:
+            if r[0] == 1:
+                a, b = w.edges[r[1]], w.edges[r[1] + 1]
+                packed = np.frombuffer(zstandard.decompress(r[4]), np.uint8)
+                if len(packed) != (b - a + 7) // 8:
                     raise RuntimeError("the documents changed between two reads; pass a table of files or a checkpoint")
-                hit = place[at[k] : at[k + 1]][np.unpackbits(packed, count=n).astype(bool)]
-                np.add.at(step, hit, 1)
-                np.add.at(step, hit + window, -1)
-            stays = np.cumsum(step)[:-1] == 0
+                older[a:b] = np.unpackbits(packed, count=b - a).astype(bool)
+        hit = w.place[older[w.entry] | (w.own > w.distinct.doc[w.entry])]
+        words_at = np.concatenate(([0], np.cumsum([len(x) for x in c.words])))
+        step = np.bincount(hit, minlength=words_at[-1] + 1) - np.bincount(hit + window, minlength=words_at[-1] + 1)
+        stays = np.cumsum(step)[:-1] == 0
         out = ([], [], [])
         for k, raw in enumerate(raws):
             words = raw.split()
-            kept = words if not bits else [w for w, s in zip(words, stays[words_at[k] : words_at[k + 1]].tolist(), strict=True) if s]
+            mine = stays[words_at[k] : words_at[k + 1]]
+            kept = words if mine.all() else [x for x, s in zip(words, mine.tolist(), strict=True) if s]
             for column, value in zip(out, (len(words), len(words) - len(kept), b" ".join(kept).decode("utf-8", "surrogatepass")), strict=True):
                 column.append(value)
         keys = pa.array(ids, mask=ids == NULL_ID)
@@ -387,4 +403,14 @@ def op5_substring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_words", "n_removed", F.sha2("text", 256).alias("kept_sha256"))
 
 
+OP5_SQL = r"""
+WITH doc AS (SELECT doc_id, list_filter(string_split_regex(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS words FROM documents),
+win AS (SELECT doc_id, pos, array_to_string(words[pos : pos + 12], ' ') AS said FROM (SELECT doc_id, words, unnest(range(1, len(words) - 11)) AS pos FROM doc)),
+oldest AS (SELECT said, min(doc_id) AS least FROM win GROUP BY said),
+gone AS (SELECT DISTINCT doc_id, unnest(range(pos, pos + 13)) AS pos FROM win JOIN oldest USING (said) WHERE doc_id > least),
+gone_list AS (SELECT doc_id, list(pos) AS gone FROM gone GROUP BY doc_id),
+kept AS (SELECT doc_id, words, CASE WHEN gone IS NULL THEN words ELSE list_filter(words, lambda x, i: NOT list_contains(gone, i)) END AS kept FROM doc LEFT JOIN gone_list USING (doc_id))
+SELECT doc_id, CAST(len(words) AS BIGINT) AS n_words, CAST(len(words) - len(kept) AS BIGINT) AS n_removed, sha256(array_to_string(kept, ' ')) AS kept_sha256 FROM kept
+"""
+
 by_value(__name__)
