@@ -16,7 +16,10 @@ from .base import materialise, read
 
 #: Block ends and line breaks of HTML, as a fixed pattern.
 HTML_BREAK = r"(?i)<br\s*/?>|</?(?:p|div|li|ul|ol|nav|h[1-6]|article|section|header|footer|title|table|tr|td|body|html|head)(?:\s[^>]*)?>"
-HTML_UNSEEN = r"(?is)<(script|style)\b[^>]*>.*?</\1\s*>|<!--.*?-->"
+HTML_UNSEEN = r"(?is)<script\b[^>]*>.*?</script\s*>|<style\b[^>]*>.*?</style\s*>|<!--.*?-->"
+
+
+HOST = r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]*)"
 
 
 def html_lines(html: str) -> Column:
@@ -26,7 +29,7 @@ def html_lines(html: str) -> Column:
 
 
 def _hashes(text: Column) -> Column:
-    """Hash of each line without outer white space; empty lines have none."""
+    """Hash of each line without outer spaces; empty lines have none."""
     return F.transform(F.split(text, "\n"), lambda x: F.when(F.trim(x) != "", F.xxhash64(F.trim(x))))
 
 
@@ -64,5 +67,20 @@ def drop_lines(pages: DataFrame, host: str, text: str, **options) -> DataFrame:
 
 def op10_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Boilerplate lines of ``pages`` by the host of their address."""
-    pages = read(spark, sf_dir, "pages").select("page_id", F.lower(F.regexp_extract("url", r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]*)", 1)).alias("host"), html_lines("html").alias("text"))
+    pages = read(spark, sf_dir, "pages").select("page_id", F.lower(F.regexp_extract("url", HOST, 1)).alias("host"), html_lines("html").alias("text"))
     return drop_lines(pages, "host", "text").select("page_id", "host", "n_lines", "n_dropped", F.sha2("text", 256).alias("kept_sha256"))
+
+
+OP10_SQL = rf"""
+WITH page AS (
+  SELECT page_id, CASE WHEN url IS NULL THEN NULL ELSE lower(regexp_extract(url, '{HOST}', 1)) END AS host,
+    string_split(regexp_replace(regexp_replace(regexp_replace(html, '{HTML_UNSEEN}', '', 'g'), '{HTML_BREAK}', chr(10), 'g'), '<[^>]*>', '', 'g'), chr(10)) AS lines
+  FROM pages),
+line AS (SELECT page_id, host, trim(unnest(lines)) AS line FROM page),
+over AS (
+  SELECT host, line FROM (SELECT host, line, count(DISTINCT page_id) AS n FROM line WHERE line <> '' GROUP BY ALL) JOIN (SELECT host, count(*) AS pages FROM page GROUP BY host) USING (host)
+  WHERE pages >= 10 AND n >= 5 AND n > 0.1 * pages),
+bad AS (SELECT host, list(line) AS bad FROM over GROUP BY host),
+kept AS (SELECT page_id, host, lines, list_filter(lines, lambda x: NOT list_contains(coalesce(bad, []), trim(x))) AS kept FROM page LEFT JOIN bad USING (host))
+SELECT page_id, host, CAST(len(lines) AS BIGINT) AS n_lines, CAST(len(lines) - len(kept) AS BIGINT) AS n_dropped, sha256(array_to_string(kept, chr(10))) AS kept_sha256 FROM kept
+"""
