@@ -21,4 +21,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op7_bm25": bm25.OP7_SQL}
+    return {"op5_substring": substring.OP5_SQL, "op7_bm25": bm25.OP7_SQL, "op10_lines": linededup.OP10_SQL}

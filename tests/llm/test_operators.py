@@ -2,15 +2,17 @@
 
 import hashlib
 import re
+import time
 import zlib
 from collections import Counter, defaultdict
 
+import duckdb
 import numpy as np
 import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from densitygrid.llm import bm25, components, licences, linededup, mixing, packing, permutation, secretscan, simhash, substring, toxicity
+from densitygrid.llm import bm25, components, licences, linededup, mixing, packing, permutation, queries, secretscan, simhash, substring, toxicity
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 DOC = "doc_id long, text string, lang string, source string, n_chars long"
@@ -80,8 +82,8 @@ def test_simhash_links(docs, rows):
     assert got == {d: (f"{f:016x}", c) for (d, f), c in zip(fps, want, strict=True)}
 
 
-@pytest.mark.parametrize("limit", [4096, 8])
-def test_simhash_dense_classes(spark, limit):
+@pytest.mark.parametrize(("limit", "agree"), [(4096, 2), (8, 2), (4096, 3), (8, 4)])
+def test_simhash_dense_classes(spark, limit, agree):
     r = np.random.default_rng(1)
     base = int(r.integers(0, 1 << 63))
     fps = {base}
@@ -93,7 +95,7 @@ def test_simhash_dense_classes(spark, limit):
     fps |= {int(x) for x in r.integers(0, 1 << 63, 60)}
     items = [(f if f < 1 << 63 else f - (1 << 64), f) for f in sorted(fps)]
     df = spark.createDataFrame([(s,) for s, _ in items], "fp long")
-    stars = {x.v: x.u for x in components.components(simhash.links(df, class_limit=limit)).collect()}
+    stars = {x.v: x.u for x in components.components(simhash.links(df, agree=agree, class_limit=limit)).collect()}
     want = smallest_reachable(items, lambda a, b: (a[1] ^ b[1]).bit_count() <= 4)
     assert [stars.get(s, s) for s, _ in items] == want
 
@@ -137,6 +139,21 @@ def test_substring(docs, rows):
     assert got == plain_repeats([(d, t) for d, t, _ in rows], 13)
 
 
+def test_substring_across_chunks(docs, rows, monkeypatch):
+    monkeypatch.setattr(substring, "CHUNK_WORDS", 2_000)
+    got = {r.doc_id: (r.n_words, r.n_removed, hashlib.sha256(r.text.encode()).hexdigest()) for r in substring.remove_repeats(docs, bucket_windows=3_000).collect()}
+    assert got == plain_repeats([(d, t) for d, t, _ in rows], 13)
+
+
+def test_a_chunk_states_a_window_once():
+    said = np.arange(20, dtype=np.uint64)
+    c = substring.Chunk(0, np.array([7, 3, 3, 9]), [b""] * 4, [said] * 4)
+    w = c.windows(13, 4)
+    assert len(w.distinct.hi) == 8 and set(w.distinct.doc.tolist()) == {3} and w.edges[-1] == 8
+    assert (w.own > w.distinct.doc[w.entry]).reshape(4, 8).all(1).tolist() == [True, False, False, True]
+    assert w.place.tolist() == [20 * d + i for d in range(4) for i in range(8)]
+
+
 def test_substring_index_grows_by_batches(docs, tmp_path):
     whole = {r.doc_id: r.text for r in substring.remove_repeats(docs).collect()}
     path, got = str(tmp_path / "index"), {}
@@ -298,6 +315,17 @@ def test_line_dedup_odd_rows(spark, odd, none):
     assert out[3] == ("own 3", 2) and out[99] == ("menu\nx", 0)
 
 
+@pytest.mark.parametrize("name", ["op5_substring", "op7_bm25", "op10_lines"])
+def test_queries_equal_their_sql(spark, small, name):
+    con = duckdb.connect()
+    for t in ("documents", "pages", "benchmark"):
+        con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{small}/{t}.parquet'")
+    got, want = queries.queries()[name](spark, small), con.sql(queries.oracle_sql()[name])
+    columns = sorted(want.columns)
+    assert sorted(got.columns) == columns
+    assert sorted(map(tuple, got.select(columns).collect())) == sorted(want.select(*columns).fetchall())
+
+
 def test_html_lines(spark):
     df = spark.createDataFrame([("<html><script>a<b</script><p>One</p><!-- no --><ul><li>Two <b>x</b></li></ul>",)], "html string")
     assert [x for x in df.select(linededup.html_lines("html")).first()[0].split("\n") if x] == ["One", "Two x"]
@@ -331,6 +359,13 @@ def test_weak_values_need_company():
     assert kinds(f"user=anna {'word ' * 100}{value}") == []
 
 
+def test_very_long_runs_take_linear_time():
+    t = time.perf_counter()
+    for text in ("ab" * 300_000 + ":", "a-" * 300_000 + ":", "a." * 300_000 + ":", "AKIA" * 200_000 + ":", "user=" + "f0" * 300_000):
+        secretscan.linked_spans(text, secretscan.base_spans(text), 200)
+    assert time.perf_counter() - t < 20
+
+
 def test_secrets_odd_rows(odd, none, spark):
     got = secretscan.scan(odd)
     assert got.count() == 9 and got.where("base <> ''").isEmpty()
@@ -362,6 +397,14 @@ def test_bm25_is_exact(docs, rows, spark, small):
         assert [x[0] for x in got[q]] == [x[0] for x in sorted(best, key=lambda x: (-x[1], x[0]))[:10]]
 
 
+def test_bm25_in_blocks(docs, spark):
+    index = bm25.build_index(docs, buckets=16, shard_words=5_000).cache()
+    asked = spark.createDataFrame([(1, "the of"), (2, "nowhere-word"), (3, None), (None, "the"), (4, "the"), (4, "the")], "q long, said string")
+    blocks = bm25.search_blocks(index, asked, "q", "said", block=1, buckets=16)
+    assert sorted(blocks.collect()) == sorted(bm25.search(index, [(1, "the of"), (2, "nowhere-word"), (4, "the")], buckets=16).collect())
+    assert bm25.search_blocks(index, asked.limit(0), "q", "said", buckets=16).count() == 0
+
+
 def test_bm25_odd_rows(odd, none, spark):
     index = bm25.build_index(odd)
     assert [r.doc_id for r in bm25.search(index, [(1, "two three")]).orderBy("rank").collect()][:2] == [3, 3]
@@ -386,6 +429,15 @@ def test_neighbours_recall_and_order(spark):
     assert hits / (20 * len(got)) >= 0.9
 
 
+def test_equal_vectors_tie(spark):
+    r = np.random.default_rng(3)
+    base = r.normal(size=(40, 64))
+    v = spark.createDataFrame([(i, base[i % 40].tolist()) for i in range(1003)], "vec_id long, embedding array<double>")
+    for row in permutation.nearest(v, v.where("vec_id in (0, 500)"), k=20).groupBy("query_id").agg(F.sort_array(F.collect_list(F.struct("rank", "vec_id", "score"))).alias("found")).collect():
+        want = [i for i in range(row.query_id % 40, 1003, 40) if i != row.query_id][:20]
+        assert [x.vec_id for x in row.found] == want and len({x.score for x in row.found}) == 1
+
+
 def test_neighbours_odd_rows(spark):
     rows = [(0, [1.0, 0.0]), (1, [1.0, 0.0]), (2, [1.0, 0.0]), (3, [0.0, 0.0]), (4, None), (5, [1.0, None]), (6, [float("nan"), 1.0]), (7, [float("inf"), 1.0]), (8, [0.0, 1.0]), (None, [1.0, 1.0]), (9, [1.0])]
     v = spark.createDataFrame(rows, "vec_id long, embedding array<double>").withColumn("rank", F.lit(1))
