@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
+import sys
+
 import pandas as pd
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -73,3 +76,7 @@ def sketch_by_key(points: DataFrame, key: str, h: int = 3) -> DataFrame:
         return np.bincount(j * g + i, minlength=g * g).tolist()
 
     return points.groupBy(key).agg(counts("xl", "yl").alias("cells"))
+
+
+# executors need not be able to import this package
+cloudpickle.register_pickle_by_value(sys.modules[__name__])

@@ -3,8 +3,10 @@
 from __future__ import annotations
 
 import math
+import sys
 from collections.abc import Iterator
 
+from pyspark import cloudpickle
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 PRIME = (1 << 31) - 1
@@ -48,3 +50,7 @@ class SpatialWindows(DataSource):
 
     def reader(self, schema) -> WindowReader:
         return WindowReader(self.options)
+
+
+# executors need not be able to import this package
+cloudpickle.register_pickle_by_value(sys.modules[__name__])
