@@ -234,7 +234,9 @@ add("id_file", lambda s, d: incremental.build_id(load(s, d, "R_ORDER"), 4), o.qu
 for short in ("line", "order", "sess"):
     add(f"id_est_{short}", partial(id_est, BOXES[short], 5), o.query(o.boxes(BOXES[short]), o.fixed(), o.cells(5), o.aligned(5), _id_ctes(5), select=o.every("sum(rs) - coalesce(sum(re) FILTER (WHERE cj < b), 0)", _steps)))
 add("id_nodes_line", id_node_est, o.query(o.boxes("R_LINE"), o.fixed(), o.ranked(), o.tree(), o.cells(5, "node"), o.aligned(5), _id_ctes(5), select=o.every("sum(rs) - coalesce(sum(re) FILTER (WHERE cj < b), 0)", _steps)))
-add("id_loss", lambda s, d: incremental.abutting_loss(b := load(s, d, "R_LINE"), _windows(b), 6))
+# what the rows of a window miss: boxes whose bottom edge meets its columns, less the increases along each row
+_missed = f"(SELECT qid, n - s AS lost FROM (SELECT qid, count(*) AS n FROM al JOIN boxcell ON il <= c AND ih >= a AND jl <= d GROUP BY qid) JOIN (SELECT qid, sum(rs) AS s FROM {_steps} GROUP BY qid) USING (qid))"
+add("id_loss", lambda s, d: incremental.abutting_loss(b := load(s, d, "R_LINE"), _windows(b), 6), o.query(o.boxes("R_LINE"), o.fixed(), o.cells(6), o.aligned(6), _id_ctes(6), select=o.every("sum(lost)", _missed, name="lost")))
 
 # --- tree, exact counts -----------------------------------------------------------------------
 
@@ -277,6 +279,16 @@ def _est4(inner: str) -> str:
     return f"SELECT qid, round(est, 4) AS est FROM ({inner})"
 
 
+def _in_buckets(buckets: str) -> str:
+    """Estimates from buckets inside which objects are even; a bucket without width is in or out."""
+
+    def part(lo: str, hi: str, ql: str, qh: str, m: str) -> str:
+        over = f"least({hi}, {qh} + {m} / 2) - greatest({lo}, {ql} - {m} / 2)"
+        return f"CASE WHEN {hi} > {lo} THEN greatest(0, {over}) / ({hi} - {lo}) WHEN {over} >= 0 THEN 1 ELSE 0 END"
+
+    return f"SELECT qid, sum(n * {part('xl', 'xh', 'qxl', 'qxh', 'mw')} * {part('yl', 'yh', 'qyl', 'qyh', 'mh')}) AS est FROM win, {buckets} GROUP BY qid"
+
+
 for short in ("clust", "order"):
     name = {**POINTS, **BOXES}[short]
     base = (o.boxes(name), o.fixed())
@@ -285,9 +297,18 @@ for short in ("clust", "order"):
     local = f"loc AS (SELECT {o.cell('(xl + xh) / 2e0', 5)} AS ci, {o.cell('(yl + yh) / 2e0', 5)} AS cj, count(*) AS n, avg({_w}) AS mw, avg({_t}) AS mh FROM box GROUP BY 1, 2)"
     side = lambda i, lo, hi, m: f"greatest(0, least(({i} + 1) / 32e0, {hi} + {m} / 2) - greatest({i} / 32e0, {lo} - {m} / 2)) * 32"
     add(f"density_model_{short}", partial(model, baselines.density_model, name), o.query(*base, local, select=_est4(f"SELECT qid, sum(n * {side('ci', 'qxl', 'qxh', 'mw')} * {side('cj', 'qyl', 'qyh', 'mh')}) AS est FROM win, loc GROUP BY qid")))
+    # 32 buckets of equal area are 8 columns by 4 rows
+    split = {"uniform": (1, 1), "equi_area": (8, 4)}
     for kind in ("uniform", "equi_area", "equi_count", "min_skew"):
-        add(f"bucket_{kind}_{short}", partial(model, lambda w, b, k=kind: baselines.bucket_estimate(w, baselines.bucket_histogram(b, k, 32)), name))
-    add(f"bucket_leaves_{short}", partial(model, lambda w, b: baselines.bucket_estimate(w, baselines.leaf_buckets(pack_tree(b, FANOUT).nodes)), name))
+        sql = None
+        if kind in split:
+            nx, ny = split[kind]
+            at = lambda lo, hi, n: f"CAST(greatest(0, least({n - 1}, floor(({lo} + {hi}) / 2e0 * {n}e0))) AS BIGINT)"
+            part = f"SELECT {at('xl', 'xh', nx)} AS i, {at('yl', 'yh', ny)} AS j, count(*) AS n, avg({_w}) AS mw, avg({_t}) AS mh FROM box GROUP BY 1, 2"
+            sql = o.query(*base, f"part AS (SELECT i / {nx}e0 AS xl, (i + 1) / {nx}e0 AS xh, j / {ny}e0 AS yl, (j + 1) / {ny}e0 AS yh, n, mw, mh FROM ({part}))", select=_est4(_in_buckets("part")))
+        add(f"bucket_{kind}_{short}", partial(model, lambda w, b, k=kind: baselines.bucket_estimate(w, baselines.bucket_histogram(b, k, 32)), name), sql)
+    leaves = "leaf AS (SELECT xl, yl, xh, yh, n_items AS n, 0e0 AS mw, 0e0 AS mh FROM node WHERE level = 0)"
+    add(f"bucket_leaves_{short}", partial(model, lambda w, b: baselines.bucket_estimate(w, baselines.leaf_buckets(pack_tree(b, FANOUT).nodes)), name), o.query(*base, o.ranked(), o.tree(), leaves, select=_est4(_in_buckets("leaf"))))
     add(f"sampled_{short}", partial(model, baselines.sampled_counts, name))
     add(f"equi_depth_grid_{short}", partial(model, lambda w, b: baselines.bucket_estimate(w, baselines.equi_depth_grid(b)), name))
 add("power_law_order", partial(model, baselines.size_power_law, "R_ORDER"))
