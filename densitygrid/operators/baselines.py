@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions.grid import align, cell, for_all, with_cells
 from .cd import cd_selectivity
+from .exact import are_few, exact_counts, overlapping
 from .scan import densify, prefix_2d
 
 
@@ -26,10 +27,11 @@ def uniform_model(windows: DataFrame, boxes: DataFrame) -> DataFrame:
 
 
 def extent_formula(windows: DataFrame, boxes: DataFrame) -> DataFrame:
-    """Each box (of data, or of a tree's nodes) hits with the area that it has when grown by the window. Windows are broadcast."""
+    """Each box (of data, or of a tree's nodes) hits with the area that it has when grown by the window. Few windows are broadcast."""
     grown = F.least(F.lit(1.0), _width("xl", "xh") + _width("qxl", "qxh")) * F.least(F.lit(1.0), _width("yl", "yh") + _width("qyl", "qyh"))
     sizes = boxes.groupBy("xl", "yl", "xh", "yh").agg(F.count("*").alias("n"))
-    return for_all(windows, sizes.join(F.broadcast(windows)).groupBy("qid").agg(F.sum(F.col("n") * grown).alias("est")), est=0.0)
+    both = sizes.join(F.broadcast(windows) if are_few(windows) else windows)
+    return for_all(windows, both.groupBy("qid").agg(F.sum(F.col("n") * grown).alias("est")), est=0.0)
 
 
 def density_model(windows: DataFrame, boxes: DataFrame, h: int = 5) -> DataFrame:
@@ -43,7 +45,7 @@ def density_model(windows: DataFrame, boxes: DataFrame, h: int = 5) -> DataFrame
         return F.greatest(F.lit(0.0), over) * g
 
     part = F.col("n") * share("ci", "qxl", "qxh", "mw") * share("cj", "qyl", "qyh", "mh")
-    return for_all(windows, cells.join(F.broadcast(windows)).groupBy("qid").agg(F.sum(part).alias("est")), est=0.0)
+    return for_all(windows, windows.join(F.broadcast(cells)).groupBy("qid").agg(F.sum(part).alias("est")), est=0.0)  # at most 4^h cells
 
 
 def size_power_law(windows: DataFrame, boxes: DataFrame, quantiles: int = 64) -> DataFrame:
@@ -63,15 +65,17 @@ def size_power_law(windows: DataFrame, boxes: DataFrame, quantiles: int = 64) ->
 
 
 def bucket_estimate(windows: DataFrame, buckets: DataFrame) -> DataFrame:
-    """``buckets[xl, yl, xh, yh, n, mw, mh]``: inside a bucket objects are even. Buckets are few and joined as a whole."""
+    """``buckets[xl, yl, xh, yh, n, mw, mh]``: inside a bucket objects are even. Only those that a window meets, grown by the mean extents, count."""
+    sides = (("xl", "-", "mw"), ("yl", "-", "mh"), ("xh", "+", "mw"), ("yh", "+", "mh"))
+    grown = buckets.select("n", "mw", "mh", *[F.col(c).alias(f"_{c}") for c, _, _ in sides], *[F.expr(f"{c} {sign} {m} / 2").alias(c) for c, sign, m in sides])
 
     def share(lo: str, hi: str, ql: str, qh: str, m: str) -> Column:
         over = F.least(F.col(hi), F.col(qh) + F.col(m) / 2) - F.greatest(F.col(lo), F.col(ql) - F.col(m) / 2)
         wide = F.col(hi) - F.col(lo)
         return F.when(wide > 0, F.greatest(F.lit(0.0), over) / wide).otherwise((over >= 0).cast("double"))
 
-    part = F.col("n") * share("xl", "xh", "qxl", "qxh", "mw") * share("yl", "yh", "qyl", "qyh", "mh")
-    return for_all(windows, buckets.join(F.broadcast(windows)).groupBy("qid").agg(F.sum(part).alias("est")), est=0.0)
+    part = F.col("n") * share("_xl", "_xh", "qxl", "qxh", "mw") * share("_yl", "_yh", "qyl", "qyh", "mh")
+    return for_all(windows, overlapping(windows, grown).groupBy("qid").agg(F.sum(part).alias("est")), est=0.0)
 
 
 def bucket_histogram(boxes: DataFrame, kind: str = "equi_area", n_buckets: int = 64, h: int = 6) -> DataFrame:
@@ -135,8 +139,6 @@ def leaf_buckets(nodes: DataFrame) -> DataFrame:
 
 def sampled_counts(windows: DataFrame, boxes: DataFrame, every: int = 10) -> DataFrame:
     """Counts on a sample by hash of the coordinates (one in ``every``), scaled up."""
-    from .exact import exact_counts
-
     sample = boxes.where(F.pmod(F.xxhash64("xl", "yl", "xh", "yh"), F.lit(every)) == 0)
     return exact_counts(windows, sample).select("qid", (F.col("act") * float(every)).alias("est"))
 
@@ -184,7 +186,7 @@ def independent_histograms(windows: DataFrame, points: DataFrame, buckets: int =
 
     def side(c: str, lo: str, hi: str) -> DataFrame:
         over = F.greatest(F.lit(0.0), F.least((F.col("k") + 1) / float(buckets), F.col(hi)) - F.greatest(F.col("k") / float(buckets), F.col(lo))) * float(buckets)
-        return one(c).join(F.broadcast(windows)).groupBy("qid").agg(F.sum(F.col("n") * over).alias(f"_{c}"))
+        return windows.join(F.broadcast(one(c))).groupBy("qid").agg(F.sum(F.col("n") * over).alias(f"_{c}"))
 
     n = points.agg(F.count("*").alias("n"))
     both = side("xl", "qxl", "qxh").join(side("yl", "qyl", "qyh"), "qid").join(F.broadcast(n))

@@ -13,15 +13,24 @@ MOST_BROADCAST = 20_000
 
 
 def exact_counts(windows: DataFrame, boxes: DataFrame, method: str = "auto", h: int = 6) -> DataFrame:
-    """``[qid, act]``: objects that overlap each closed window.
+    """``[qid, act]``: objects that overlap each closed window."""
+    return for_all(windows, overlapping(windows, boxes, method, h).groupBy("qid").agg(F.count("*").alias("act")), act=0)
 
-    ``nested`` broadcasts the windows (after a count of them) and compares; ``grid`` joins on shared cells and tests
-    each pair in one of them only, so neither side is copied whole.
+
+def are_few(windows: DataFrame) -> bool:
+    """Whether the windows may be broadcast; counts no more of them than it must."""
+    return windows.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST
+
+
+def overlapping(windows: DataFrame, boxes: DataFrame, method: str = "auto", h: int = 6) -> DataFrame:
+    """Pairs of a closed window and a box that meet, with the columns of both.
+
+    ``nested`` broadcasts the windows and compares; ``grid`` joins on shared cells and tests each pair in one of them
+    only, so neither side is copied whole; ``auto`` takes the first for few windows.
     """
     if method == "auto":
-        method = "nested" if windows.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST else "grid"
-    hit = boxes.join(F.broadcast(windows), F.expr(overlaps())) if method == "nested" else spatial_join(windows, boxes, h)
-    return for_all(windows, hit.groupBy("qid").agg(F.count("*").alias("act")), act=0)
+        method = "nested" if are_few(windows) else "grid"
+    return boxes.join(F.broadcast(windows), F.expr(overlaps())) if method == "nested" else spatial_join(windows, boxes, h)
 
 
 def spatial_join(windows: DataFrame, boxes: DataFrame, h: int = 6) -> DataFrame:

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
@@ -18,13 +18,18 @@ def build_id(boxes: DataFrame, h: int) -> DataFrame:
     return densify(steps, h, ["ds", "de"]).select("ci", "cj", F.sum("ds").over(along).alias("ds"), F.sum("de").over(along).alias("de"))
 
 
+def _by_column(cells: DataFrame, first: Column) -> DataFrame:
+    """Cell windows, one row for each column from ``first`` to the last."""
+    return cells.withColumn("ci", F.explode(F.sequence(first, "c")))
+
+
 def id_selectivity(windows: DataFrame, file: DataFrame, h: int, policy: str = "cover") -> DataFrame:
     """``[qid, est]``: boxes that start in the window's columns up to its last row, less those that end before its first.
 
     A row's count is its first cell plus all increases along it, so edges that abut are taken for one longer edge.
-    The windows are few against the file and are broadcast; the work is the slice of the file that each one reads.
+    A window is listed in its columns and joined by them, so neither side need be small; the work is the slice of the file that each one reads.
     """
-    slices = file.join(F.broadcast(align(windows, h, policy)), F.expr("ci BETWEEN a AND c AND cj <= d"))
+    slices = file.join(_by_column(align(windows, h, policy), F.col("a")), "ci").where("cj <= d")
     along = W.partitionBy("qid", "cj").orderBy("ci")
     grown = lambda v: F.greatest(F.col(v) - F.coalesce(F.lag(v).over(along), F.lit(0)), F.lit(0))
     steps = slices.select("qid", "cj", "b", grown("ds").alias("rs"), grown("de").alias("re"))
@@ -38,5 +43,5 @@ def abutting_loss(boxes: DataFrame, windows: DataFrame, h: int, policy: str = "c
     starts = edges.groupBy(F.col("il").alias("ci"), F.col("jl").alias("cj")).agg(F.count("*").alias("s"))
     ends = edges.groupBy((F.col("ih") + 1).alias("ci"), F.col("jl").alias("cj")).agg(F.count("*").alias("e"))
     meet = starts.join(ends, ["ci", "cj"]).select("ci", "cj", F.least("s", "e").alias("lost"))
-    hit = meet.join(F.broadcast(align(windows, h, policy)), F.expr("ci > a AND ci <= c AND cj <= d"))
+    hit = meet.join(_by_column(align(windows, h, policy).where("c > a"), F.col("a") + 1), "ci").where("cj <= d")
     return for_all(windows, hit.groupBy("qid").agg(F.sum("lost").alias("lost")), lost=0)

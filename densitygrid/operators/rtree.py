@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions.curve import hilbert_key
 from ..functions.grid import cell, for_all
+from .exact import overlapping
 from .model import CORNERS, overlaps
 from .nodecost import levels_of
 from .scan import global_rank
@@ -51,19 +52,18 @@ def pack_tree(boxes: DataFrame, fanout: int = 64, inner: int | None = None, h_pa
 
 def tree_nodes(windows: DataFrame, tree: Tree, count_root: bool = True) -> DataFrame:
     """``[qid, act]``: nodes a search reads. A child lies in its parent, so the nodes that meet the window are those of the descent."""
-    hit = tree.nodes.join(F.broadcast(windows), F.expr(overlaps()))
-    found = hit.groupBy("qid").agg(F.count("*").alias("act"))
+    found = overlapping(windows, tree.nodes).groupBy("qid").agg(F.count("*").alias("act"))
     return for_all(windows, found, act=int(count_root))
 
 
 def tree_nodes_by_descent(windows: DataFrame, tree: Tree, count_root: bool = True) -> DataFrame:
     """The literal search: a level's nodes are tested only below nodes that were hit. Equal to :func:`tree_nodes`."""
     top = tree.levels - 1
-    now = tree.nodes.where(F.col("level") == top).join(F.broadcast(windows), F.expr(overlaps())).select("qid", "node")
+    now = windows.join(F.broadcast(tree.nodes.where(F.col("level") == top)), F.expr(overlaps())).select("qid", "node")  # the root
     parts = [now]
     for level in range(top - 1, -1, -1):
         below = tree.nodes.where(F.col("level") == level).join(now.select(F.col("qid").alias("_q"), F.col("node").alias("parent")), "parent")
-        now = below.join(F.broadcast(windows), F.expr("_q = qid AND " + overlaps())).select("qid", "node")
+        now = below.join(windows, F.expr("_q = qid AND " + overlaps())).select("qid", "node")
         parts.append(now)
     every = parts[0]
     for p in parts[1:]:
@@ -73,6 +73,6 @@ def tree_nodes_by_descent(windows: DataFrame, tree: Tree, count_root: bool = Tru
 
 def tree_search(windows: DataFrame, tree: Tree) -> DataFrame:
     """``[qid, item columns]``: items of the leaves that the window meets, tested exactly."""
-    leaves = tree.nodes.where("level = 0").join(F.broadcast(windows), F.expr(overlaps())).select("qid", F.col("node").alias("leaf"))
-    asked = leaves.join(F.broadcast(windows), "qid")
+    leaves = overlapping(windows, tree.nodes.where("level = 0")).select("qid", F.col("node").alias("leaf"))
+    asked = leaves.join(windows, "qid")
     return tree.items.join(asked, "leaf").where(F.expr(overlaps())).select("qid", *[c for c in tree.items.columns])

@@ -3,9 +3,9 @@
 import pytest
 from pyspark.sql import functions as F
 
-from densitygrid.operators import baselines, cd, metrics
+from densitygrid.operators import baselines, cd, exact, metrics
 from densitygrid.operators.exact import exact_counts
-from densitygrid.operators.rtree import pack_tree
+from densitygrid.operators.rtree import pack_tree, tree_nodes
 from densitygrid.plans import advisor, report
 from densitygrid.sources import store, workload
 from densitygrid.sources.datasets import DATASETS, load
@@ -132,3 +132,18 @@ def test_entry_and_catalog(spark):
 
     assert e.entry(spark).count() == 30
     assert set(e.oracle_sql()) <= set(e.queries())
+
+
+def test_many_windows_are_not_broadcast(spark, small, monkeypatch):
+    boxes = load(spark, small, "R_ORDER")
+    windows, tree = workload.uniform_windows(spark, 40), pack_tree(boxes, 64)
+
+    def answers():
+        frames = (tree_nodes(windows, tree), baselines.bucket_estimate(windows, baselines.leaf_buckets(tree.nodes)), baselines.extent_formula(windows, tree.nodes), exact.exact_counts(windows, boxes))
+        return frames, [{r[0]: r[1] for r in f.collect()} for f in frames]
+
+    _, few = answers()
+    monkeypatch.setattr(exact, "MOST_BROADCAST", 0)
+    frames, many = answers()
+    assert all(a == pytest.approx(b) for a, b in zip(few, many, strict=True))
+    assert not any("ResolvedHint (strategy=broadcast)" in f._jdf.queryExecution().analyzed().toString() for f in frames)
