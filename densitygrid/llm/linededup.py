@@ -15,8 +15,8 @@ from pyspark.sql import functions as F
 from .base import materialise, read
 
 #: Block ends and line breaks of HTML, as a fixed pattern.
-HTML_BREAK = r"(?i)<br\s*/?>|</?(?:p|div|li|ul|ol|nav|h[1-6]|article|section|header|footer|title|table|tr|td|body|html|head)(?:\s[^>]*)?>"
-HTML_UNSEEN = r"(?is)<script\b[^>]*>.*?</script\s*>|<style\b[^>]*>.*?</style\s*>|<!--.*?-->"
+HTML_BREAK = r"(?i)<(?:br\s*/?|/?(?:p|div|li|ul|ol|nav|h[1-6]|article|section|header|footer|title|table|tr|td|body|html|head)(?:\s[^>]*)?)>"
+HTML_UNSEEN = r"(?is)<(?:script\b[^>]*>.*?</script\s*>|style\b[^>]*>.*?</style\s*>|!--.*?-->)"
 
 
 HOST = r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]*)"
