@@ -9,7 +9,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from densitygrid.llm import linededup, mixing, packing, simhash, toxicity
+from densitygrid.llm import jaccard, linededup, mixing, packing, toxicity
 from densitygrid.llm.base import materialise, read
 
 
@@ -27,8 +27,8 @@ def unclutter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def deduplicate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near-duplicates stays."""
-    return simhash.keep_one(docs)
+    """One document of each group of near-duplicates stays: five-word shingles, Jaccard similarity of 0.8 or more."""
+    return jaccard.keep_one(docs)
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -41,7 +41,7 @@ def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return packing.pack(packing.pieces(docs))
 
 
-STAGES = [("toxicity", clean), ("line dedup", unclutter), ("simhash near-dedup", deduplicate), ("source mix", mix), ("best-fit packing", pack)]
+STAGES = [("toxicity", clean), ("line dedup", unclutter), ("near-dedup", deduplicate), ("source mix", mix), ("best-fit packing", pack)]
 
 #: Fitted models, hashes of shingles and token ids have no SQL form.
 ORACLE_SQL = None

@@ -7,7 +7,7 @@ and links stay distributed; the driver only sees a count and a checksum per roun
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .base import materialise
@@ -48,3 +48,23 @@ def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
             return now
         mark = new
     raise RuntimeError(f"no fixed point after {most_rounds} rounds")
+
+
+def row_mark(docs: DataFrame) -> Column:
+    """A hash of all columns of a row; null columns, which the hash skips, are told apart by flags."""
+    return F.xxhash64(*docs.columns, *[F.col(f"`{c}`").isNull() for c in docs.columns])
+
+
+def keep_least(docs: DataFrame, known: DataFrame, stars: DataFrame, id_col: str = "doc_id") -> DataFrame:
+    """One row of ``docs`` for each component of ``known[id, row, v]`` under ``stars[v, u]``: the one with the smallest id, then row mark.
+
+    A null id is kept only where the component has no other. Rows that repeat an id stay if their components differ.
+    """
+    counted = known.groupBy("id", "row", "v").agg(F.count("*").alias("n"))
+    rooted = counted.join(stars.withColumnRenamed("u", "root"), "v", "left").withColumn("root", F.coalesce("root", "v"))
+    least = rooted.groupBy("root").agg(F.min(F.struct(F.col("id").isNull(), "id", "row", "n")).alias("m"))
+    least = materialise(least.select(F.col("m.id").alias("_id"), F.col("m.row").alias("_row"), F.col("m.n").alias("_n")), "kept-rows")
+    mine = (row_mark(docs) == F.col("_row")) & docs[id_col].cast("long").eqNullSafe(F.col("_id"))
+    once = docs.join(least.where("_n = 1"), mine, "left_semi")
+    again = docs.join(least.where("_n > 1"), mine, "left_semi")
+    return once.unionByName(again.dropDuplicates())

@@ -12,7 +12,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from densitygrid.llm import bm25, components, licences, linededup, mixing, packing, permutation, queries, secretscan, simhash, substring, toxicity
+from densitygrid.llm import bm25, components, jaccard, licences, linededup, mixing, packing, permutation, queries, secretscan, simhash, substring, toxicity
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 DOC = "doc_id long, text string, lang string, source string, n_chars long"
@@ -115,6 +115,65 @@ def test_components_of_a_path(spark):
     assert {(r.v, r.u) for r in components.components(path).collect()} == {(i, 0) for i in range(1, n + 1)}
 
 
+# --- near-duplicates of the pipeline ---------------------------------------------------------------
+
+
+def plain_jaccard_groups(texts):
+    """Smallest place reachable over pairs with a 5-word Jaccard similarity of 0.8 or more, by all pairs."""
+    sets = []
+    for t in texts:
+        words = WORD.findall("".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in t or ""))
+        sets.append({tuple(words[i : i + 5]) for i in range(max(1, len(words) - 4))} if words else {()})
+    return smallest_reachable(list(enumerate(sets)), lambda a, b: 5 * len(a[1] & b[1]) >= 4 * len(a[1] | b[1]))
+
+
+def edited(seed, n=40):
+    """Texts with some words changed, near the bound on both sides, around a few originals and one large group."""
+    r = np.random.default_rng(seed)
+    out = []
+    for k in range(12):
+        base = [f"w{x}" for x in r.integers(0, 400, 60 + 20 * k)]
+        for _ in range(n if k == 0 else 5):
+            t = list(base)
+            for at in r.integers(0, len(t), r.integers(0, 2 + len(t) // 40)):
+                t[at] = f"x{r.integers(0, 10**6)}"
+            out.append(" ".join(t))
+    return out
+
+
+@pytest.mark.parametrize("ease", [8, 0])
+def test_pipeline_near_duplicates_are_the_brute_force_ones(spark, ease):
+    texts = edited(5)
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    want = plain_jaccard_groups(texts)
+    known, stars = jaccard.near_duplicates(df, ease=ease)
+    root = {r.v: r.u for r in stars.collect()}
+    groups = defaultdict(set)
+    for r in known.collect():
+        groups[root.get(r.v, r.v)].add(r.id)
+    expected = defaultdict(set)
+    for i, g in enumerate(want):
+        expected[g].add(i)
+    assert sorted(map(sorted, groups.values())) == sorted(map(sorted, expected.values()))
+    assert sorted(r.doc_id for r in jaccard.keep_one(df, ease=ease).collect()) == sorted(expected)
+
+
+def test_pipeline_stage_takes_copies_that_simhash_leaves(spark, docs, rows):
+    import corpus_pipeline as p
+
+    first = [t for _, t, _ in rows] + edited(7)
+    df = spark.createDataFrame([(i, t, "en", "a", len(t)) for i, t in enumerate(first)], DOC)
+    got = sorted(r.doc_id for r in p.deduplicate(spark, df, "").collect())
+    assert got == sorted(set(plain_jaccard_groups(first)))
+
+
+def test_pipeline_near_duplicates_odd_rows(spark, odd, none):
+    kept = jaccard.keep_one(odd)
+    assert kept.columns == odd.columns
+    assert sorted((r.doc_id for r in kept.collect()), key=str) == [1, 3, 4, 6, None]
+    assert jaccard.keep_one(none).count() == 0
+
+
 # --- substring dedup -----------------------------------------------------------------------------
 
 
