@@ -1,8 +1,8 @@
 """Line dedup by site-relative frequency.
 
 For every host, the share of its pages that contain a line; a line whose share exceeds
-``ratio`` on a host with at least ``min_pages`` pages is boilerplate there and is dropped from
-its pages. Pages report each distinct line once, counts are pre-aggregated before the
+``ratio`` and that at least two pages have is boilerplate there and is dropped from its pages, however
+small the host. The query ``op10_lines`` alone has two more cut-offs, those of its SQL. Pages report each distinct line once, counts are pre-aggregated before the
 shuffle, and a host has at most (distinct lines a page) / ratio boilerplate lines, so the list
 that a page meets is bounded by the ratio and not by the host's size.
 """
@@ -19,6 +19,8 @@ HTML_BREAK = r"(?i)<(?:br\s*/?|/?(?:p|div|li|ul|ol|nav|h[1-6]|article|section|he
 HTML_UNSEEN = r"(?is)<(?:script\b[^>]*>.*?</script\s*>|style\b[^>]*>.*?</style\s*>|!--.*?-->)"
 
 
+#: The cut-offs of ``OP10_SQL``, which the query is compared with.
+SQL_CUTS = {"min_pages": 10, "min_repeats": 5}
 HOST = r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]*)"
 
 
@@ -33,10 +35,10 @@ def _hashes(text: Column) -> Column:
     return F.transform(F.split(text, "\n"), lambda x: F.when(F.trim(x) != "", F.xxhash64(F.trim(x))))
 
 
-def boilerplate(pages: DataFrame, host: str, text: str, ratio: float = 0.1, min_pages: int = 10, min_repeats: int = 5) -> DataFrame:
+def boilerplate(pages: DataFrame, host: str, text: str, ratio: float = 0.1, min_pages: int = 1, min_repeats: int = 2) -> DataFrame:
     """``[host, lines array<long>]``: hashes of the lines on more than ``ratio`` of a host's pages.
 
-    ``min_repeats``: a line on fewer pages is never boilerplate, however small the host.
+    ``min_repeats``: a line on fewer pages is never boilerplate; ``min_pages``: neither is one of a smaller host.
     """
     lines = pages.select(F.col(host).alias("host"), F.explode(F.array_distinct(F.concat(F.array(F.lit(None).cast("long")), F.filter(_hashes(F.coalesce(text, F.lit(""))), lambda h: h.isNotNull())))).alias("line"))
     counts = lines.groupBy("host", "line").count()
@@ -68,7 +70,7 @@ def drop_lines(pages: DataFrame, host: str, text: str, **options) -> DataFrame:
 def op10_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Boilerplate lines of ``pages`` by the host of their address."""
     pages = read(spark, sf_dir, "pages").select("page_id", F.lower(F.regexp_extract("url", HOST, 1)).alias("host"), html_lines("html").alias("text"))
-    return drop_lines(pages, "host", "text").select("page_id", "host", "n_lines", "n_dropped", F.sha2("text", 256).alias("kept_sha256"))
+    return drop_lines(pages, "host", "text", **SQL_CUTS).select("page_id", "host", "n_lines", "n_dropped", F.sha2("text", 256).alias("kept_sha256"))
 
 
 OP10_SQL = rf"""

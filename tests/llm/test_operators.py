@@ -167,6 +167,17 @@ def test_pipeline_stage_takes_copies_that_simhash_leaves(spark, docs, rows):
     assert got == sorted(set(plain_jaccard_groups(first)))
 
 
+def test_parities_bound_the_difference():
+    r = np.random.default_rng(2)
+    for n in (0, 1, 3, 40, 700, 40_000):
+        base = r.integers(0, 1 << 63, n, dtype=np.uint64)
+        for other in (base, base[: n - n // 5], np.concatenate((base, r.integers(0, 1 << 63, n // 4, dtype=np.uint64))), r.integers(0, 1 << 63, n + 3, dtype=np.uint64)):
+            a, b = np.unique(base), np.unique(other)
+            if jaccard.similar(a, b, (4, 5)):
+                assert jaccard.possible(jaccard.parities(a), jaccard.parities(b), len(a) + len(b), (4, 5))
+    assert not jaccard.possible(jaccard.parities(a), jaccard.parities(base[:20_000]), len(a) + 20_000, (4, 5))
+
+
 def test_pipeline_near_duplicates_odd_rows(spark, odd, none):
     kept = jaccard.keep_one(odd)
     assert kept.columns == odd.columns
@@ -385,6 +396,15 @@ def test_queries_equal_their_sql(spark, small, name):
     assert sorted(map(tuple, got.select(columns).collect())) == sorted(want.select(*columns).fetchall())
 
 
+def test_small_hosts_lose_their_boilerplate(spark):
+    pages = [(100 * n + k, f"h{n}", f"menu\nown {n} {k}" + ("\ntwice" if k < 2 else "")) for n in range(1, 10) for k in range(n)] + [(5000 + k, "large", f"own {k}" + ("\nfew" if k < 3 else "")) for k in range(20)]
+    df = spark.createDataFrame(pages, "page_id long, host string, text string")
+    got = {r.page_id: r.text for r in linededup.drop_lines(df, "host", "text").collect()}
+    for i, host, text in pages:
+        own = text.split("\n")
+        assert got[i] == (text if host == "h1" else "\n".join(x for x in own if x.startswith("own"))), (host, text)
+
+
 def test_html_lines(spark):
     df = spark.createDataFrame([("<html><script>a<b</script><p>One</p><!-- no --><ul><li>Two <b>x</b></li></ul>",)], "html string")
     assert [x for x in df.select(linededup.html_lines("html")).first()[0].split("\n") if x] == ["One", "Two x"]
