@@ -28,7 +28,7 @@ ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]{32,}")
 IDENTIFIER = re.compile(r"(?:user(?:name)?|login|account|client_?id|key_?id|access_?key)[\"']?\x20*[:=]\x20*[\"']?[A-Za-z0-9@._-]{3,}|(?<![A-Za-z0-9._-])[A-Za-z0-9._-]+@[A-Za-z0-9.-]+\.[a-z]{2,}", re.IGNORECASE | re.ASCII)
 VALUE = re.compile(r"(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_-]{16,}={0,2}(?![A-Za-z0-9+/_=-])", re.ASCII)
-ENDPOINT = re.compile(r"(?:https?|jdbc:[a-z]+|postgres(?:ql)?|mysql|mongodb|redis|amqp|s3)://[^\s\"'<>]+|(?<![A-Za-z0-9.-])[a-z0-9-]+(?:\.[a-z0-9-]+)+:\d{2,5}\b", re.ASCII)
+ENDPOINT = re.compile(r"(?:https?|jdbc:[a-z]+|postgres(?:ql)?|mysql|mongodb|redis|amqp|s3)://[^\s\"'<>]+|(?<![A-Za-z0-9.-])[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+:\d{2,5}\b", re.ASCII)
 PARAGRAPH = re.compile(r"\n[ \t\r]*\n")
 
 KINDS = ("assign", "access", "hex", "linked", "identifier", "endpoint")
@@ -94,16 +94,8 @@ def linked_spans(text: str, base: list[Span], reach: int) -> list[Span]:
     def free(a: int, b: int) -> bool:
         return not any(e > a for _, e in taken[bisect_left(taken_starts, a - longest_taken) : bisect_left(taken_starts, b)])
 
-    # only the text within reach of a complement can hold a value that links
-    windows: list[list[int]] = []
-    for a, b, _ in complements:
-        if windows and a - reach - 200 <= windows[-1][1]:
-            windows[-1][1] = max(windows[-1][1], b + reach + 200)
-        else:
-            windows.append([max(0, a - reach - 200), b + reach + 200])
-    starts_of = {m.start() for a, b in windows for m in VALUE.finditer(text, a, b)}
-    whole = (m for at in starts_of if (m := VALUE.match(text, at)))  # a value may go on beyond the window
-    values = {(m.start(), m.end(), "linked") for m in whole if free(m.start(), m.end()) and random_looking(m.group())}
+    # over the whole text: a value may start far before the part that its end is near to
+    values = {(m.start(), m.end(), "linked") for m in VALUE.finditer(text) if free(m.start(), m.end()) and random_looking(m.group())}
     scopes, starts = Scopes(text), [s[0] for s in complements]
     longest = max(b - a for a, b, _ in complements)
     out: set[Span] = set()

@@ -445,6 +445,15 @@ def test_very_long_runs_take_linear_time():
     assert time.perf_counter() - t < 20
 
 
+def test_long_values_and_capital_hosts_link():
+    kinds = lambda t: [x for x in secretscan.linked_spans(t, secretscan.base_spans(t), 200) if x[2] in ("linked", "endpoint")]
+    long = "q7Xk29LmPz81RtVw4sB6" * 30
+    assert kinds(f"{long} user: alice77") == [(0, 600, "linked")]
+    assert kinds(f"{long} " + "x " * 101 + "user: alice77") == []
+    for host in ("DB1.prod.local:5432", "db1.Prod.LOCAL:5432"):
+        assert kinds(f"{host} q7Xk29LmPz81RtVw4") == [(0, 19, "endpoint"), (20, 37, "linked")]
+
+
 def test_secrets_odd_rows(odd, none, spark):
     got = secretscan.scan(odd)
     assert got.count() == 9 and got.where("base <> ''").isEmpty()
