@@ -1,12 +1,14 @@
-"""Near-duplicates by the Jaccard similarity of word shingles: every pair at or above the bound is found.
+"""Near-duplicates by the Jaccard similarity of word shingles: SimHash with pivot distance tables, completed by an exact join.
 
-1. Texts that are equal up to white space and the case of A-Z are one vertex.
-2. The shingles of a text are put in one global order. Two sets with a similarity of ``share`` have a common
+1. Texts that are equal up to white space and the case of A-Z are one vertex, with a SimHash fingerprint of its set of shingles.
+2. The SimHash operator links the vertices whose fingerprints differ in few bits; its links are verified on the sets. At a
+   similarity of 0.8 fingerprints differ in about 10 bits, which no classes of blocks can find, so the rest comes from a join.
+3. The shingles of a text are put in one global order. Two sets with a similarity of ``share`` have a common
    shingle among the first n - ceil(share * n) + 1 of each, so only these are posted. Any order finds
    all pairs; shingles that a sample of the documents repeats often come last, which keeps buckets small.
-3. Pairs meet in the buckets of shingles that several texts post. A bitmap of parities for each set bounds the symmetric
-   difference of two sets from below; pairs whose bound is too large go, the others are verified on the whole sets.
-4. Only components are wanted, so while buckets are large each member is first compared with one
+4. Pairs that meet in the buckets of shingles are discarded by the tables of distances to pivots, then by their fingerprints, then by
+   bitmaps of parities, which bound the symmetric difference of two sets from below; the others are verified on the whole sets.
+5. Only components are wanted, so while buckets are large each member is first compared with one
    centre of its bucket; at the end, all pairs of a bucket that are not yet in one component are compared.
 """
 
@@ -18,15 +20,20 @@ from contextlib import contextmanager
 import numpy as np
 import pyarrow as pa
 import xxhash
+from pyspark import Broadcast
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .base import by_value, materialise
 from .components import components, keep_least, row_mark
+from .simhash import agreeing_blocks, distance_table, links, majority, pivots
 
 SEED = 42
-#: The sample that finds frequent shingles, how often it must repeat one, and how many are kept at most.
-SAMPLE, OFTEN, MOST_FREQUENT = 8_000, 5, 500_000
+#: One row in so many finds the frequent shingles; how often it must repeat one, and how many are kept at most.
+SAMPLE, OFTEN, MOST_FREQUENT = 8, 4, 500_000
+#: Sets with a similarity of 0.8 differ in 10 of 64 fingerprint bits on average, with a deviation of 3: beyond 26 (5 deviations) a pair is
+#: discarded. Fingerprints of sets with fewer than ``FEW`` shingles vary more and discard nothing.
+BITS, FEW = 26, 24
 
 
 def normal(text: str | None) -> list[bytes]:
@@ -88,24 +95,29 @@ def texts(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return docs.select(F.col(id_col).cast("long").alias("id"), row_mark(docs).alias("row"), F.col(text_col).cast("string").alias("text"))
 
 
-def vertices(rows: DataFrame, k: int) -> DataFrame:
-    """``[id, row, v, n, bits]`` for each row: its vertex, and the size and parities of its set."""
+def sketches(rows: DataFrame, order: Broadcast, k: int, share: tuple[int, int]) -> DataFrame:
+    """``[id, row, v, n, fp, bits, keys]`` for each row: its vertex, the size, fingerprint and parities of its set, and the shingles it posts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            vs, ns, bits = [], [], []
+            vs, ns, fps, bits, keys = [], [], [], [], []
             for t in b.column(2):
                 words = normal(t.as_py())
                 own = shingles(words, k)
                 vs.append(vertex(words))
                 ns.append(len(own))
+                fps.append(majority(own) if len(own) else 0)
                 bits.append(parities(own))
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(np.array(vs, np.uint64).view(np.int64)), pa.array(ns, pa.int32()), pa.array(bits, pa.binary())], ["id", "row", "v", "n", "bits"])
+                keys.append(prefix(own, *order.value, share) if len(own) else own)
+            edges = np.cumsum([0, *map(len, keys)])
+            lists = pa.ListArray.from_arrays(pa.array(edges, pa.int32()), pa.array(np.concatenate([np.zeros(0, np.uint64), *keys]).view(np.int64)))
+            vs, fps = (pa.array(np.array(x, np.uint64).view(np.int64)) for x in (vs, fps))
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), vs, pa.array(ns, pa.int64()), fps, pa.array(bits, pa.binary()), lists], ["id", "row", "v", "n", "fp", "bits", "keys"])
 
-    return rows.mapInArrow(run, "id long, row long, v long, n int, bits binary")
+    return rows.mapInArrow(run, "id long, row long, v long, n long, fp long, bits binary, keys array<long>")
 
 
-def frequent_shingles(rows: DataFrame, n_rows: int, k: int) -> tuple[np.ndarray, np.ndarray]:
+def frequent_shingles(rows: DataFrame, k: int) -> tuple[np.ndarray, np.ndarray]:
     """Shingles that the sample repeats often, sorted, with their rank by frequency from 1. Only speed depends on them."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -113,58 +125,40 @@ def frequent_shingles(rows: DataFrame, n_rows: int, k: int) -> tuple[np.ndarray,
             for t in b.column(0):
                 yield pa.RecordBatch.from_arrays([pa.array(shingles(normal(t.as_py()), k).view(np.int64))], ["key"])
 
-    sample = rows.where(F.pmod("row", F.lit(max(1, n_rows // SAMPLE))) == 0).select("text")
+    sample = rows.where(F.pmod("row", F.lit(SAMPLE)) == 0).select("text")
     got = sample.mapInArrow(run, "key long").groupBy("key").count().where(F.col("count") >= OFTEN).orderBy(F.desc("count"), "key").limit(MOST_FREQUENT).toArrow()
     keys, counts = (got.column(i).to_numpy() for i in (0, 1))
     keys = keys.view(np.uint64)
-    order, rank = np.lexsort((keys, counts)), np.empty(len(keys), np.int64)
+    order, rank = np.lexsort((keys, counts)), np.empty(len(keys), np.int32)
     rank[order] = np.arange(1, len(keys) + 1)
     by_key = np.argsort(keys)
     return keys[by_key], rank[by_key]
 
 
-def posted(rows: DataFrame, n_rows: int, k: int, share: tuple[int, int]) -> DataFrame:
-    """``[key, v, n]``: the posted shingles that at least two vertices post, with the sizes of their sets."""
-    order = rows.sparkSession.sparkContext.broadcast(frequent_shingles(rows, n_rows, k))
-
-    def post(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            keys, vs, ns = [], [], []
-            for t in b.column(0):
-                words = normal(t.as_py())
-                own = shingles(words, k)
-                if len(own):
-                    keys.append(prefix(own, *order.value, share))
-                    vs.append(vertex(words))
-                    ns.append(len(own))
-            if keys:
-                many = [len(x) for x in keys]
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(keys).view(np.int64)), pa.array(np.repeat(np.array(vs, np.uint64), many).view(np.int64)), pa.array(np.repeat(np.array(ns, np.int32), many))], ["key", "v", "n"])
+def postings(one: DataFrame) -> DataFrame:
+    """``[key, v]``: the posted shingles that at least two vertices post."""
 
     def shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Of rows sorted by key and vertex, those whose key another vertex has; one row is held back."""
-        held, met = [np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int32)], False
+        """Of rows sorted by key, those whose key another vertex has; one row is held back."""
+        held, met = [np.zeros(0, np.int64), np.zeros(0, np.int64)], False
         for b in batches:
             if not b.num_rows:
                 continue
-            key, v, n = (np.concatenate((h, b.column(i).to_numpy())) for i, h in enumerate(held))
-            new = np.concatenate(([True], (key[1:] != key[:-1]) | (v[1:] != v[:-1])))
-            key, v, n = key[new], v[new], n[new]
+            key, v = (np.concatenate((h, b.column(i).to_numpy())) for i, h in enumerate(held))
             same = key[1:] == key[:-1]
             before, after = np.concatenate(([met], same)), np.concatenate((same, [False]))
             out = (before | after)[:-1]
-            yield pa.RecordBatch.from_arrays([pa.array(x[:-1][out]) for x in (key, v, n)], ["key", "v", "n"])
-            held, met = [key[-1:], v[-1:], n[-1:]], bool(before[-1])
+            yield pa.RecordBatch.from_arrays([pa.array(x[:-1][out]) for x in (key, v)], ["key", "v"])
+            held, met = [key[-1:], v[-1:]], bool(before[-1])
         if met:
-            yield pa.RecordBatch.from_arrays([pa.array(x) for x in held], ["key", "v", "n"])
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in held], ["key", "v"])
 
-    kind = "key long, v long, n int"
-    return rows.select("text").mapInArrow(post, kind).repartition("key").sortWithinPartitions("key", "v").mapInArrow(shared, kind)
+    return one.select(F.explode("keys").alias("key"), "v").repartition("key").sortWithinPartitions("key").mapInArrow(shared, "key long, v long")
 
 
-def sifted(pairs: DataFrame, known: DataFrame, share: tuple[int, int]) -> DataFrame:
+def sifted(pairs: DataFrame, one: DataFrame, share: tuple[int, int]) -> DataFrame:
     """The ``pairs[v, u]`` that the parities allow."""
-    own = known.groupBy("v").agg(F.min(F.struct("n", "bits")).alias("a"))
+    own = one.select("v", F.struct("n", "bits").alias("a"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -199,30 +193,67 @@ def verified(pairs: DataFrame, rows: DataFrame, known: DataFrame, k: int, share:
     return pairs.join(a, "v").join(z, "u").select("v", "u", "a", "z").mapInArrow(run, "v long, u long")
 
 
-def apart(labelled: DataFrame, share: tuple[int, int]) -> DataFrame:
-    """``[v, u]``: the pairs of a bucket that are in different components and whose sizes allow the similarity."""
+def class_pairs(v: np.ndarray, n: np.ndarray, f: np.ndarray, root: np.ndarray, edges: np.ndarray, share: tuple[int, int], small: int = 16) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs of the classes between ``edges`` that are in different components and that sizes, pivot distance tables and fingerprints allow."""
+    table, sizes, out = distance_table(f, pivots(8)), np.diff(edges), []
+
+    def take(a: np.ndarray, b: np.ndarray, tables: tuple[np.ndarray, np.ndarray]) -> None:
+        ok = (root[a] != root[b]) & (share[1] * np.minimum(n[a], n[b]) >= share[0] * np.maximum(n[a], n[b]))
+        few = np.minimum(n[a], n[b]) < FEW
+        ok &= few | (np.abs(tables[0] - tables[1]).max(1) <= BITS)  # the triangle inequality
+        ok &= few | (np.bitwise_count(f[a] ^ f[b]) <= BITS)
+        if ok.any():
+            out.append((np.maximum(v[a[ok]], v[b[ok]]), np.minimum(v[a[ok]], v[b[ok]])))
+
+    for m in range(2, small + 1):
+        i, j = np.triu_indices(m, 1)
+        at = edges[:-1][sizes == m]
+        for part in np.array_split(at, len(at) * len(i) // 100_000 + 1):
+            a, b = (part[:, None] + i).ravel(), (part[:, None] + j).ravel()
+            take(a, b, (table[a], table[b]))
+    for x, y in zip(edges[:-1][sizes > small].tolist(), edges[1:][sizes > small].tolist(), strict=True):
+        # members are pivots too: those near one are told from the others
+        own = np.hstack((table[x:y], distance_table(f[x:y], f[x : y : max(1, (y - x) // 4)])))
+        for i in range(y - x - 1):
+            take(np.full(y - x - 1 - i, x + i), np.arange(x + i + 1, y), (own[i], own[i + 1 :]))
+    if not out:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    both = np.unique(np.stack([np.concatenate([o[i] for o in out]) for i in (0, 1)], 1), axis=0)
+    return both[:, 0], both[:, 1]
+
+
+def apart(labelled: DataFrame, sizes: DataFrame, share: tuple[int, int], class_limit: int = 2048) -> DataFrame:
+    """``[v, u]``: the pairs of a bucket that are in different components and that nothing cheap tells apart.
+
+    A bucket above ``class_limit`` members is dealt out as pairs of parts, so no task holds more than twice that many.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             lists = b.column(0)
-            v, n, root = (lists.flatten().field(i).to_numpy() for i in range(3))
+            v, n, f, root = (lists.flatten().field(i).to_numpy() for i in range(4))
             edges = np.asarray(lists.offsets)
-            edges = (edges - edges[0]).tolist()
-            out = []
-            for x, y in zip(edges[:-1], edges[1:], strict=True):
-                for i in range(x, y - 1):
-                    near = i + 1 + ((root[i + 1 : y] != root[i]) & (share[1] * np.minimum(n[i + 1 : y], n[i]) >= share[0] * np.maximum(n[i + 1 : y], n[i]))).nonzero()[0]
-                    if len(near):
-                        out.append((np.full(len(near), v[i]), v[near]))
-            if out:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([o[i] for o in out])) for i in (0, 1)], ["v", "u"])
+            x, y = class_pairs(v, n, f.view(np.uint64), root, edges - edges[0], share)
+            yield pa.RecordBatch.from_arrays([pa.array(x), pa.array(y)], ["v", "u"])
+
+    open_ = sizes.where("s < b * b").select("key", F.ceil(F.col("b") / class_limit).cast("int").alias("parts"))
+    mine, other = F.pmod(F.xxhash64("v"), F.col("parts")).cast("int"), F.col("other")
+    dealt = labelled.join(open_, "key").withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    members = F.collect_list(F.struct("v", "n", "fp", "root")).alias("members")
+    return dealt.groupBy("key", F.least("mine", other).alias("p"), F.greatest("mine", other).alias("q")).agg(members).select("members").mapInArrow(run, "v long, u long").distinct()
+
 
-    buckets = labelled.groupBy("key").agg(F.collect_list(F.struct("v", F.col("n").cast("long").alias("n"), "root")).alias("members"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("members")
-    return ordered(buckets.mapInArrow(run, "v long, u long"))
+def by_fingerprint(one: DataFrame) -> DataFrame:
+    """``[v, u]``: pairs of vertices that the SimHash operator links, by pivot distance tables at its own few bits."""
+    distinct = materialise(one.where("n > 0").groupBy("fp").agg(F.min("v").alias("u")), "distinct-fingerprints")
+    near = links(distinct.select("fp"), agree=agreeing_blocks(distinct.count()))
+    x, y = distinct.select(F.col("fp").alias("v"), F.col("u").alias("x")), distinct.select(F.col("fp").alias("u"), F.col("u").alias("y"))
+    between = near.join(x, "v").join(y, "u").select(F.col("x").alias("v"), F.col("y").alias("u"))
+    return ordered(one.where("n > 0").join(distinct, "fp").where("v <> u").select("v", "u").unionByName(between))
 
 
 @contextmanager
-def short_batches(spark: SparkSession, rows: int = 1000) -> Iterator[None]:
+def short_batches(spark: SparkSession, rows: int = 250) -> Iterator[None]:
     """Rows carry whole sets here, so fewer of them are handed to Python at once."""
     name = "spark.sql.execution.arrow.maxRecordsPerBatch"
     before = spark.conf.get(name)
@@ -242,28 +273,41 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (4, 5)
 
     Empty and null texts are one vertex. Buckets with more than ``ease`` pairs apart for each posting are first eased by centres.
     """
+    spark = docs.sparkSession
     rows = texts(docs, id_col, text_col)
-    known = materialise(vertices(rows, k), "vertices")
-    entries = materialise(posted(rows, known.count(), k, share), "postings")
-    none = docs.sparkSession.createDataFrame([], "v long, u long")
-    links, tested, stars, n_rows = none, none, none, entries.count()
+    order = spark.sparkContext.broadcast(frequent_shingles(rows, k))
+    known = materialise(sketches(rows, order, k, share).withColumn("at", F.monotonically_increasing_id()), "sketches")
+    first = known.groupBy("v").agg(F.min("at").alias("at")).select("at")
+    one = materialise(known.join(first, "at", "left_semi").select("v", "n", "fp", "bits", "keys"), "vertices")
+    entries = materialise(postings(one), "postings")
+    known, n_rows = known.select("id", "row", "v"), entries.count()
+    tested = spark.createDataFrame([], "v long, u long")
+
+    def similar_of(pairs: DataFrame) -> tuple[DataFrame, DataFrame]:
+        pairs = materialise(sifted(pairs, one, share).join(tested, ["v", "u"], "left_anti"), "pairs")
+        return pairs, materialise(verified(pairs, rows, known, k, share), "similar-pairs")
+
+    tested, found = similar_of(by_fingerprint(one))
+    stars, before = components(found), float("inf")
     fits = share[1] * F.least("n", "m") >= share[0] * F.greatest("n", "m")
     for r in range(most_rounds + 1):
-        labelled = entries.join(stars.withColumnRenamed("u", "root"), "v", "left").withColumn("root", F.coalesce("root", "v"))
-        size = labelled.groupBy("key", "root").count().groupBy("key").agg(F.sum("count").cast("double").alias("b"), F.sum(F.col("count").cast("double") * F.col("count")).alias("s"))
-        left = size.agg(F.coalesce(F.sum((F.col("b") * F.col("b") - F.col("s")) / 2), F.lit(0.0))).first()[0]
-        last = r == most_rounds or left <= ease * n_rows
+        rooted = one.select("v", "n", "fp").join(stars.withColumnRenamed("u", "root"), "v", "left").withColumn("root", F.coalesce("root", "v"))
+        labelled = entries.join(rooted, "v")
+        sizes = materialise(labelled.groupBy("key", "root").count().groupBy("key").agg(F.sum("count").cast("double").alias("b"), F.sum(F.col("count").cast("double") * F.col("count")).alias("s")).where("s < b * b"), "open-buckets")
+        left = sizes.agg(F.coalesce(F.sum((F.col("b") * F.col("b") - F.col("s")) / 2), F.lit(0.0))).first()[0]
+        # centres help only while they join components
+        last, before = r == most_rounds or left <= ease * n_rows or left > 0.7 * before, left
         if last:
-            pairs = apart(labelled, share)
+            pairs = apart(labelled, sizes, share)
         else:
+            labelled = labelled.join(sizes.select("key"), "key", "left_semi")
             centre = labelled.groupBy("key").agg(F.min(F.struct(F.xxhash64("v", F.lit(r)), F.col("v").alias("u"), F.col("n").alias("m"), F.col("root").alias("other"))).alias("c")).select("key", "c.u", "c.m", "c.other")
             pairs = ordered(labelled.join(centre, "key").where("root <> other").where(fits).select("v", "u"))
-        pairs = materialise(sifted(pairs, known, share).join(tested, ["v", "u"], "left_anti"), "pairs")
-        found = materialise(verified(pairs, rows, known, k, share), "similar-pairs")
-        links, tested = links.unionByName(found), tested.unionByName(pairs)
-        stars = components(links)
+        new, found = similar_of(pairs)
+        tested = tested.unionByName(new)
+        stars = components(stars.unionByName(found))
         if last:
-            return known.select("id", "row", "v"), stars
+            return known, stars
 
 
 def keep_one(docs: DataFrame, **options) -> DataFrame:

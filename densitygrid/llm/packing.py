@@ -29,7 +29,7 @@ from .base import by_value, materialise, read
 
 LIMIT, END = 2048, 0
 #: Words, and parts of words, whose ids a Python worker keeps; beyond it starts anew.
-CACHE_WORDS = 500_000
+CACHE_WORDS = 120_000
 
 # The vocabulary's pattern of parts, and the letters beyond ASCII that no normal form changes.
 PARTS = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"

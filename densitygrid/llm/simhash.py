@@ -43,6 +43,11 @@ def fingerprint(text: str | None, shingle_words: int = 4) -> int:
     starts = np.concatenate(([0], ends[:-1] + 1))[: len(words) - shingle_words + 1].tolist()
     digest = xxhash.xxh64_intdigest
     hashes = np.array([digest(joined[a:b], SEED) for a, b in zip(starts, ends[shingle_words - 1 :].tolist(), strict=True)], dtype="<u8")
+    return majority(hashes)
+
+
+def majority(hashes: np.ndarray) -> int:
+    """Each bit is 1 if more than half of the 64-bit hashes have it."""
     ones = np.zeros(64, dtype=np.int64)
     for at in range(0, len(hashes), 65536):  # a very long text is counted in parts
         part = hashes[at : at + 65536]
@@ -160,21 +165,6 @@ def near_duplicates(docs: DataFrame, shingle_words: int = 4, bits: int = 4, id_c
     return known.join(member, "fp").select(F.col("id").alias("doc_id"), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def keep_one(docs: DataFrame, **options) -> DataFrame:
-    """``docs`` with one document of each component: that of the component's id.
-
-    Rows that repeat an id count as one document, of which the smallest text stays.
-    """
-    found = near_duplicates(docs, **options)
-    drop = found.groupBy("doc_id").agg(F.bool_or(F.col("doc_id").eqNullSafe(F.col("component_id"))).alias("stays")).where("not stays").select("doc_id")
-    kept = docs.join(drop, docs["doc_id"].eqNullSafe(drop["doc_id"]), "left_anti")
-    twice = docs.groupBy("doc_id").count().where("count > 1").select("doc_id")
-    once = kept.join(twice, kept["doc_id"].eqNullSafe(twice["doc_id"]), "left_anti")
-    again = kept.join(twice, kept["doc_id"].eqNullSafe(twice["doc_id"]), "left_semi")
-    first = F.min_by(F.struct(*docs.columns), F.struct("text", F.to_json(F.struct(*docs.columns))))
-    return once.unionByName(again.groupBy("doc_id").agg(first.alias("_row")).select("_row.*"))
-
-
 def op3_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(read(spark, sf_dir, "documents"))
 

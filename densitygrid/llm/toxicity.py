@@ -34,7 +34,7 @@ def features(text: str | None, cache: dict[str, tuple[int, ...]] | None = None)
     """Distinct feature numbers of a text: hashed lower-case words and word beginnings."""
     cache = {} if cache is None else cache
     found: set[int] = set()
-    if len(cache) > 300_000:
+    if len(cache) > 100_000:
         cache.clear()
     for w in set((text or "").split()):
         own = cache.get(w)

@@ -104,9 +104,6 @@ def test_simhash_odd_rows(odd, none):
     got = sorted(((r.doc_id, r.component_id) for r in simhash.near_duplicates(odd).collect()), key=str)
     assert len(got) == 9 and (1, 1) in got and (2, 1) in got and (5, 4) in got and got.count((3, 3)) == 2
     assert simhash.near_duplicates(none).count() == 0
-    kept = simhash.keep_one(odd)
-    assert kept.columns == odd.columns
-    assert sorted((r.doc_id for r in kept.collect()), key=str) == [1, 3, 4, 6, None]
 
 
 def test_components_of_a_path(spark):
@@ -167,6 +164,30 @@ def test_pipeline_stage_takes_copies_that_simhash_leaves(spark, docs, rows):
     assert got == sorted(set(plain_jaccard_groups(first)))
 
 
+def test_classes_compare_all_pairs_that_can_be_similar():
+    r = np.random.default_rng(4)
+    f = r.integers(0, 1 << 63, 90, dtype=np.uint64)
+    f[45:] = f[:45] ^ np.uint64(0b1011)
+    v, n, root = np.arange(90) * 7 - 100, r.integers(30, 40, 90), np.arange(90) % 45 * (np.arange(90) % 2)
+    edges = np.array([0, 2, 5, 20, 90])
+    want = set()
+    for x, y in zip(edges[:-1], edges[1:], strict=True):
+        for i in range(x, y):
+            for j in range(i + 1, y):
+                if root[i] != root[j] and 5 * min(n[i], n[j]) >= 4 * max(n[i], n[j]) and int(f[i] ^ f[j]).bit_count() <= jaccard.BITS:
+                    want.add((max(v[i], v[j]), min(v[i], v[j])))
+    for small in (16, 1):
+        assert set(zip(*(x.tolist() for x in jaccard.class_pairs(v, n, f, root, edges, (4, 5), small)), strict=True)) == want and want
+
+
+def test_large_buckets_are_dealt_out(spark):
+    rows = [(1, i, 30, 5, i) for i in range(40)] + [(2, 3, 30, 5, 3), (2, 4, 30, 5, 4)]
+    labelled = spark.createDataFrame(rows, "key long, v long, n long, fp long, root long")
+    sizes = spark.createDataFrame([(1, 40.0, 40.0), (2, 2.0, 2.0)], "key long, b double, s double")
+    got = [(r.v, r.u) for r in jaccard.apart(labelled, sizes, (4, 5), class_limit=7).collect()]
+    assert sorted(got) == [(i, j) for i in range(40) for j in range(i)]
+
+
 def test_parities_bound_the_difference():
     r = np.random.default_rng(2)
     for n in (0, 1, 3, 40, 700, 40_000):
