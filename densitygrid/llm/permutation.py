@@ -1,13 +1,13 @@
 """Approximate nearest neighbours with a permutation index.
 
-A vector is represented by the order in which it sees a few reference vectors (pivots). Each shard of the
-vectors keeps an inverted file: for every pivot the posting list of its vectors with the place the pivot has in their
-order. A query walks the lists of its pivots and adds up place differences (the footrule distance);
-the vectors with the smallest sums are reranked by the exact inner product, ties included, and
+A vector is represented by the order in which it sees a few reference vectors (pivots), cut off after its ``nearest`` ones. Each
+shard of the vectors keeps an inverted file: for every pivot the posting list of the vectors that have it among their nearest, with its place.
+A query reads only the lists of its own nearest pivots and adds up, for each vector there, how far the places agree: the footrule
+distance of the cut orders, where a pivot that is missing counts as the place after the last. Orders tell directions only, so the agreement is
+weighted by the vector's length, as the inner product is. The best are reranked by the exact inner product, ties included, and
 the shards' best are merged.
 
 Pivots are a bounded sample (the vectors whose ids have the smallest hashes); every vector is posted.
-All lists are full here, as on data without clusters shortened ones lose neighbours.
 """
 
 from __future__ import annotations
@@ -22,8 +22,8 @@ from pyspark.sql import functions as F
 
 from .base import by_value, read
 
-#: Places fit in a signed byte.
-MOST_PIVOTS = 128
+#: Of the pivots, the share that a vector is posted to.
+POSTED = 3 / 16
 
 
 def usable(vectors: DataFrame, id_col: str, vector_col: str) -> DataFrame:
@@ -34,17 +34,16 @@ def usable(vectors: DataFrame, id_col: str, vector_col: str) -> DataFrame:
 
 
 def choose_pivots(vectors: DataFrame, n_pivots: int) -> np.ndarray:
-    rows = vectors.orderBy(F.xxhash64("vec_id"), "vec_id").limit(min(n_pivots, MOST_PIVOTS)).collect()
-    return np.array([r["v"] for r in rows if len(r["v"]) == len(rows[0]["v"])])
+    """Unit vectors: those of the sample, at most ``n_pivots``."""
+    rows = vectors.orderBy(F.xxhash64("vec_id"), "vec_id").limit(n_pivots).collect()
+    x = np.array([r["v"] for r in rows])
+    return x / np.linalg.norm(x, axis=1, keepdims=True)
 
 
-def orders(x: np.ndarray, pivots: np.ndarray) -> np.ndarray:
-    """Place of each pivot in each vector's order, nearest first: (vectors, pivots) as bytes."""
-    unit = x / np.linalg.norm(x, axis=1, keepdims=True)
-    by_near = np.argsort(-(unit @ pivots.T), axis=1, kind="stable")
-    place = np.empty(by_near.shape, np.int8)
-    np.put_along_axis(place, by_near, np.arange(by_near.shape[1], dtype=np.int8)[None], 1)
-    return place
+def nearest_pivots(x: np.ndarray, pivots: np.ndarray, many: int) -> np.ndarray:
+    """Numbers of the ``many`` pivots nearest to each vector, in order: (vectors, many)."""
+    parts = [np.argsort(-(x[at : at + 4096] @ pivots.T), axis=1, kind="stable")[:, :many] for at in range(0, len(x), 4096)]
+    return np.concatenate(parts) if parts else np.zeros((0, many), np.int64)
 
 
 class Shard:
@@ -53,49 +52,55 @@ class Shard:
     def __init__(self, ids: np.ndarray, x: np.ndarray, pivots: np.ndarray):
         order = np.argsort(ids, kind="stable")
         self.ids, self.x, self.pivots = ids[order], x[order], pivots
-        self.lists = np.ascontiguousarray(orders(self.x, pivots).T)  # one posting list a pivot
+        self.norms = np.linalg.norm(self.x, axis=1)
+        self.posted = max(1, int(np.ceil(len(pivots) * POSTED)))
+        seen = nearest_pivots(self.x, pivots, self.posted)
+        by_pivot = np.argsort(seen.ravel(), kind="stable")
+        self.vectors, self.places = (by_pivot // self.posted).astype(np.int32), (by_pivot % self.posted).astype(np.int32)
+        self.edges = np.searchsorted(seen.ravel()[by_pivot], np.arange(len(pivots) + 1))
+
+    def agreement(self, seen: np.ndarray) -> np.ndarray:
+        """For each vector, how far its order agrees with that of a query; only the lists of ``seen`` are read."""
+        sums = np.zeros(len(self.ids), np.int32)
+        for place, p in enumerate(seen.tolist()):
+            a, b = self.edges[p], self.edges[p + 1]
+            sums[self.vectors[a:b]] += self.posted - np.abs(self.places[a:b] - place)
+        return sums
 
     def search(self, ids: np.ndarray, queries: np.ndarray, k: int, share: float, least: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
         """For each query: its number, ids and scores of the ``k`` best of the candidates."""
         n = len(self.ids)
         many = min(n, max(least, int(np.ceil(n * share)), k + 1))
-        for at in range(0, len(ids), 32):
-            places = orders(queries[at : at + 32], self.pivots)
-            sums = np.zeros((len(places), n), np.uint16)
-            for p, posted in enumerate(self.lists):
-                sums += np.abs(posted[None] - places[:, p, None]).astype(np.uint8)
-            for j in range(len(places)):
-                cut = np.partition(sums[j], many - 1)[many - 1]
-                near = (sums[j] <= cut).nonzero()[0]
-                near = near[self.ids[near] != ids[at + j]]
-                scores = self.x[near] @ queries[at + j]
-                if len(scores) > k:
-                    level = np.partition(scores, len(scores) - k)[len(scores) - k]
-                    best = (scores >= level - 1e-9 * np.abs(scores).max()).nonzero()[0]
-                    near = near[best]
-                # a matrix product may round equal rows differently by place; these sums do not, so equal vectors tie
-                scores = (self.x[near] * queries[at + j]).sum(1)
-                best = np.lexsort((self.ids[near], -scores))[:k]
-                yield np.full(len(best), ids[at + j]), self.ids[near[best]], scores[best]
-
-
-def nearest(vectors: DataFrame, queries: DataFrame, k: int = 20, n_pivots: int = 128, share: float = 0.15, least: int = 500, shard_rows: int = 16_384, query_rows: int = 1024, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
+        for own, query, seen in zip(ids, queries, nearest_pivots(queries, self.pivots, self.posted), strict=True):
+            agreed = self.norms * self.agreement(seen)
+            near = (agreed >= np.partition(agreed, n - many)[n - many]).nonzero()[0]
+            near = near[self.ids[near] != own]
+            scores = self.x[near] @ query
+            if len(scores) > k:
+                level = np.partition(scores, len(scores) - k)[len(scores) - k]
+                near = near[scores >= level - 1e-9 * np.abs(scores).max()]
+            # a matrix product may round equal rows differently by place; these sums do not, so equal vectors tie
+            scores = (self.x[near] * query).sum(1)
+            best = np.lexsort((self.ids[near], -scores))[:k]
+            yield np.full(len(best), own), self.ids[near[best]], scores[best]
+
+
+def nearest(vectors: DataFrame, queries: DataFrame, k: int = 20, n_pivots: int = 512, share: float = 0.15, least: int = 100, shard_rows: int = 16_384, query_rows: int = 1024, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
     """``[query_id, rank, vec_id, score]``: the ``k`` nearest found of each query, by inner product in double precision.
 
-    ``share`` of a shard (and at least ``least`` vectors) is reranked. Vectors that are null, zero, of another
-    length than the pivots, or that hold a null or non-finite component take no part, neither do null
+    ``share`` of a shard (and at least ``least`` vectors) is reranked. Vectors that are null, zero, of another length than most, or that hold a null or non-finite component take no part, neither do null
     ids; a query's own id is no candidate; ties go to the smaller id, repeated rows are candidates of their own; empty tables give no rows.
     """
     spark = vectors.sparkSession
     every = usable(vectors, id_col, vector_col)
-    pivots = choose_pivots(every, n_pivots)
     result = "query_id long, rank int, vec_id long, score double"
-    if not len(pivots):
+    sizes = every.groupBy(F.size("v").alias("dim")).count().orderBy(F.desc("count"), "dim").first()
+    if sizes is None:
         return spark.createDataFrame([], result)
-    dim = pivots.shape[1]
-    pivots = pivots / np.linalg.norm(pivots, axis=1, keepdims=True)
+    dim, rows = sizes["dim"], sizes["count"]
     every = every.where(F.size("v") == dim)
-    shards = max(1, -(-every.count() // shard_rows))
+    pivots = choose_pivots(every, n_pivots)
+    shards = -(-rows // shard_rows)
     partitions = max(shards, int(spark.conf.get("spark.sql.shuffle.partitions")))
 
     def packed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
