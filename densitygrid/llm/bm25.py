@@ -29,6 +29,8 @@ from pyspark.sql import functions as F
 from .base import by_value, materialise, read
 
 BLOCK = 64
+#: Stands for a null id inside the index.
+NULL_ID = -(1 << 63)
 INDEX = "shard long, bucket int, terms binary, sizes binary, postings binary, bounds binary"
 
 
@@ -44,7 +46,7 @@ def build_index(docs: DataFrame, buckets: int = 2048, shard_words: int = 1_500_0
     """Rows of ``INDEX``: for each shard, one with its documents (bucket -1) and one for each bucket of its terms.
 
     A shard is a run of documents of one input partition of about ``shard_words`` words. Null texts are documents without
-    terms; repeated rows are documents of their own.
+    terms; repeated rows are documents of their own; a document with a null id is found like any other, before all others on equal scores.
     """
 
     def shard_rows(number: int, ids: list, words: list[np.ndarray], vocabulary: dict[bytes, int]) -> pa.RecordBatch:
@@ -62,7 +64,7 @@ def build_index(docs: DataFrame, buckets: int = 2048, shard_words: int = 1_500_0
         term, doc = key[starts] // len(ids), key[starts] % len(ids)
         sizes = np.bincount(term, minlength=len(names))
         edges = np.concatenate(([0], np.cumsum(sizes)))
-        rows = [(number, -1, None, np.array([-(1 << 63) if i is None else i for i in ids], np.int64).tobytes(), lengths.tobytes(), None)]
+        rows = [(number, -1, None, np.array([NULL_ID if i is None else i for i in ids], np.int64).tobytes(), lengths.tobytes(), None)]
         cuts = np.searchsorted(bucket[order], np.arange(buckets + 1))
         for k in (np.diff(cuts) > 0).nonzero()[0].tolist():
             a, b = cuts[k], cuts[k + 1]
@@ -236,12 +238,13 @@ def search(index: DataFrame, queries: list[tuple[int, str]], k: int = 10, bucket
     partitions = int(index.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     local = part.repartition(partitions, "shard").sortWithinPartitions("shard").mapInArrow(run, "query_id long, doc_id long, score double")
     rank = F.row_number().over(W.partitionBy("query_id").orderBy(F.desc("score"), "doc_id"))
-    return local.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "doc_id", "score")
+    return local.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", F.nullif("doc_id", F.lit(NULL_ID)).alias("doc_id"), "score")
 
 
 def search_blocks(index: DataFrame, queries: DataFrame, id_col: str, text_col: str, block: int = 5000, **options) -> DataFrame:
-    """:func:`search` for a table of queries, in blocks of so many: the driver never holds more, and each block reads its own terms only.
+    """:func:`search` for a table of queries, in blocks of so many: the driver holds one block, and each block reads its own terms only.
 
+    A full block's result is written before the next one is read.
     Null texts and ids ask nothing; rows that repeat an id are one query, of which the first text by order counts. An empty table gives no rows.
     """
     asked = queries.select(F.col(id_col).cast("long").alias("q"), F.col(text_col).cast("string").alias("t")).dropna().groupBy("q").agg(F.min("t").alias("t"))
@@ -249,7 +252,7 @@ def search_blocks(index: DataFrame, queries: DataFrame, id_col: str, text_col: s
     for r in asked.toLocalIterator():
         held.append((r["q"], r["t"]))
         if len(held) == block:
-            found.append(search(index, held, **options))
+            found.append(materialise(search(index, held, **options), "found"))
             held = []
     if held or not found:
         found.append(search(index, held, **options))
