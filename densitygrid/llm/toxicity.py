@@ -63,24 +63,29 @@ class Linear:
         return 1 / (1 + np.exp(-np.clip(sums + before @ self.chained + self.bias, -40, 40)))
 
 
-def telling(flat: np.ndarray, of: np.ndarray, y: np.ndarray, least_z: float, most: int) -> np.ndarray:
-    """Mask of the features whose share differs between the classes by ``least_z`` standard errors, at most the ``most`` best."""
+def telling(flat: np.ndarray, of: np.ndarray, y: np.ndarray, cut: float, most: int) -> np.ndarray:
+    """Mask of the features whose share differs between the classes by ``cut`` standard errors, at most the ``most`` best."""
     n, n1 = len(y), y.sum()
     all_rows, ones = (np.bincount(f, minlength=1 << HASH_BITS) for f in (flat, flat[y[of] == 1]))
     share = np.clip(all_rows / n, 1e-9, 1 - 1e-9)
     z = (ones / n1 - (all_rows - ones) / (n - n1)) / np.sqrt(share * (1 - share) * (1 / n1 + 1 / (n - n1)))
     z = np.where(all_rows >= 3, np.abs(z), 0)  # a feature of one or two documents says nothing of others
-    return z >= max(least_z, np.partition(z, -most)[-most])
+    return z >= max(cut, np.partition(z, -most)[-most])
 
 
-def fit_linear(rows: list[np.ndarray], before: np.ndarray, y: np.ndarray, rounds: int = 250, rate: float = 0.5, shrink: float = 1e-5, least_z: float = 6.0, most_features: int = 4000) -> Linear:
+def least_z(n: int) -> float:
+    """The cut for a telling feature: 6 standard errors on 1,300 labels or more, fewer (3 at least) on few labels, where few features reach any."""
+    return min(6.0, max(3.0, n**0.5 / 6))
+
+
+def fit_linear(rows: list[np.ndarray], before: np.ndarray, y: np.ndarray, rounds: int = 250, rate: float = 0.5, shrink: float = 1e-5, most_features: int = 4000) -> Linear:
     """Full-batch adaptive gradients over the telling features; deterministic."""
     flat = np.concatenate(rows) if rows else np.zeros(0, dtype=np.int32)
     of = np.repeat(np.arange(len(rows), dtype=np.int32), [len(r) for r in rows])
     w, c, b = np.zeros(1 << HASH_BITS), np.zeros(before.shape[1]), 0.0
     if not len(y) or y.min() == y.max():
         return Linear(w, c, -4.0 if not len(y) or y.max() == 0 else 4.0)
-    chosen = telling(flat, of, y, least_z, most_features)
+    chosen = telling(flat, of, y, least_z(len(y)), most_features)
     used = chosen[flat]
     number = np.cumsum(chosen) - 1
     flat, of, w = number[flat[used]], of[used], np.zeros(int(chosen.sum()))
@@ -154,7 +159,7 @@ def train(docs: DataFrame, labels: DataFrame, categories: dict[str, F.Column], m
     """
     names = tuple(categories)
     wanted = labels.select("doc_id", *[e.cast("int").alias(f"_y{k}") for k, e in enumerate(categories.values())]).dropna().dropDuplicates(["doc_id"]).orderBy(F.xxhash64("doc_id"), "doc_id").limit(most_rows)
-    found = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(wanted), "doc_id")  # at most most_rows
+    found = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(wanted), "doc_id")
     cache: dict[str, tuple[int, ...]] = {}
 
     def numbered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -162,7 +167,9 @@ def train(docs: DataFrame, labels: DataFrame, categories: dict[str, F.Column], m
             rows = [features(t.as_py(), cache).astype("<i4").tobytes() for t in b.column(1)]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(rows, pa.binary()), *b.columns[2:]], ["doc_id", "row", *(f"y{k}" for k in range(len(names)))])
 
-    got = found.mapInArrow(numbered, "doc_id long, row binary, " + ", ".join(f"y{k} int" for k in range(len(names)))).collect()
+    kinds = [f"y{k}" for k in range(len(names))]
+    # of rows that repeat an id one is taken, so at most most_rows reach the driver
+    got = found.mapInArrow(numbered, "doc_id long, row binary, " + ", ".join(f"{k} int" for k in kinds)).groupBy("doc_id", *kinds).agg(F.min("row").alias("row")).collect()
     got.sort(key=lambda r: (xxhash.xxh64_intdigest(str(r["doc_id"])), r["doc_id"], r["row"]))
     y = np.array([[r[f"y{k}"] for k in range(len(names))] for r in got], dtype=float).reshape(len(got), len(names))
     rows = [np.frombuffer(r["row"], dtype="<i4") for r in got]
