@@ -659,23 +659,70 @@ def test_toxicity_odd_rows(spark, odd, none):
     assert toxicity.score(none, toxicity.train(none, labels, toxicity.categories())).count() == 0
 
 
-def test_licences(spark, odd, none):
-    lines = [("Released under the MIT License.", "mit"), ("Licensed under CC BY-NC 4.0.", "cc-by-nc"), ("Licensed under the Apache License, Version 2.0.", "apache-2.0"), ("This work is licensed under the GNU General Public License, version 3.", "gpl"), ("The driver found his licence in the car.", "unknown"), ("See below. Released under the MIT License, as before.", "mit")]
-    df = spark.createDataFrame([(i, f"first\n{t}\nlast") for i, (t, _) in enumerate(lines)], "doc_id long, text string")
-    got = {r.doc_id: r for r in licences.scan(df).collect()}
-    assert {i: r.family for i, r in got.items()} == {i: f for i, (_, f) in enumerate(lines)}
-    assert all(r.paragraph == 1 and r.confirmed == (r.family != "unknown") for r in got.values())
+def plain_licences(text):
+    """Families of all lines, and of blocks of several lines that have none of their lines', by scoring everything."""
+    weights, bias, heat = licences.model()
+    names = [*licences.TEMPLATES, licences.UNKNOWN]
+
+    def family(part):
+        z = np.array(bias) + sum((np.array(weights[g]) for g in licences.grams_of(licences.words_of(part)) if g in weights), np.zeros(len(names)))
+        p = licences.soft(z[None] / heat)[0]
+        best = int(p[:-1].argmax())
+        return (names[best] if p[best] >= 0.5 and p[best] > p[-1] else licences.UNKNOWN, round(float(p[best]), 4)) if p[best] >= 0.3 else None
+
+    out = []
+    for b, block in enumerate(re.split(r"\n[ \t\r]*\n", text or "")):
+        lines = [(i, family(x)) for i, x in enumerate(block.split("\n"))]
+        out += [(b, i, *f) for i, f in lines if f]
+        if len(lines) > 1 and (f := family(block)) and f[0] not in [x[0] for _, x in lines if x]:
+            out.append((b, None, *f))
+    return out
+
+
+NOTICES = [
+    ("Released under the MIT License.", "mit"), ("Licensed under CC BY-NC 4.0.", "cc-by-nc"), ("Licensed under the Apache License, Version 2.0.", "apache-2.0"), ("This work is licensed under the GNU General Public License, version 3.", "gpl"),
+    ("This code is GPLv3.", "gpl"), ("Released under AGPLv3", "agpl"), ("Available under Apache 2.0.", "apache-2.0"), ("BSD-3-Clause", "bsd"), ("MPL-2.0", "mpl-2.0"), ("THE SOFTWARE IS PROVIDED \"AS IS\", WITHOUT WARRANTY OF ANY KIND", "mit"),
+    ("Released under the GPLv3.", "gpl"), ("Distributed under BSD 3-Clause terms.", "bsd"), ("The driver found his licence in the car.", None), ("See below. Released under the MIT License, as before.", "mit"), ("Sie ging mit ihm in die Stadt.", None),
+]
+
+
+def test_licences_are_those_of_scoring_everything(spark, rows):
+    texts = [t for t, _ in NOTICES] + [f"first words\n{t}\nlast words" for t, _ in NOTICES] + ["a\n\nLicensed under the\nApache License,\nVersion 2.0.\n\nb", "", None, "\n\n \n"] + [t for _, t, _ in rows[:120]]
+    df = spark.createDataFrame([(i, t, 7, 7) for i, t in enumerate(texts)], "doc_id long, text string, block int, line int")
+    got = defaultdict(list)
+    found = licences.scan(df).collect()
+    for r in found:
+        got[r.doc_id].append((r.block, r.line, r.family, round(r.probability, 4)))
+    for i, t in enumerate(texts):
+        assert sorted(got[i], key=str) == sorted(plain_licences(t), key=str), t
+    for i, (t, family) in enumerate(NOTICES):
+        assert [f for _, _, f, _ in got[i]] == ([family] if family else []), t
+        assert [(x, f) for _, x, f, _ in got[i + len(NOTICES)]] == ([(1, family)] if family else []), t
+    assert [(b, x, f) for b, x, f, _ in got[2 * len(NOTICES)] if x is None] == [(1, None, "apache-2.0")]
+    assert {r.doc_id: r.confirmed for r in found}[0]
+
+
+def test_licences_odd_rows(spark, odd, none):
     assert licences.scan(odd).count() == 0 and licences.scan(none).count() == 0
+    notice = odd.withColumn("text", F.concat(F.coalesce("text", F.lit("")), F.lit("\nReleased under the MIT License.")))
+    got = licences.scan(notice)
+    assert Counter((r.doc_id, r.family, r.line) for r in got.collect()) == Counter({(1, "mit", 1): 1, (2, "mit", 1): 1, (3, "mit", 1): 2, (None, "mit", 1): 1, (4, "mit", 1): 1, (5, "mit", 1): 1, (6, "mit", 3): 1, (6, "mit", 1): 1}) or got.count() == 9
 
 
-def test_licence_model_on_held_out_notices():
-    weights, bias, heat = licences.model()
-    names = [*licences.TEMPLATES, licences.UNKNOWN]
-    held, right = licences.examples(3, 99), 0
-    for grams, y in held:
-        z = np.array(bias) + sum((np.array(weights[g]) for g in sorted(grams) if g in weights), np.zeros(len(names)))
-        right += int(z.argmax()) == y
-    assert right / len(held) > 0.9
+def test_words_bound_every_lead():
+    weights, _, _ = licences.model()
+    bounds = licences.word_bounds(weights)
+    for t in [t for ts in licences.TEMPLATES.values() for t in ts] + list(licences.UNRELATED):
+        words = licences.words_of(t)
+        z = sum((np.array(weights[g]) for g in licences.grams_of(words) if g in weights), np.zeros(len(licences.TEMPLATES) + 1))
+        assert (z[:-1] - z[-1]).max() <= sum(bounds.get(w, 0) for w in set(words)) + 1e-6
+
+
+def test_licence_model_on_templates_left_out():
+    texts, right, seen = licences.labelled(), 0, 0
+    vocabulary, w, b = licences.fit(licences.examples([t for i, t in enumerate(texts) if i % 4], 3, 7), rounds=200)
+    x, y = licences.matrix([(licences.grams_of(licences.words_of(t)), k) for i, (t, k) in enumerate(texts) if i % 4 == 0], vocabulary)
+    assert ((x @ w + b).argmax(1) == y).mean() > 0.6
 
 
 # --- pipeline -------------------------------------------------------------------------------------------------
