@@ -268,7 +268,7 @@ def ordered(pairs: DataFrame) -> DataFrame:
     return pairs.select(F.greatest("v", "u").alias("v"), F.least("v", "u").alias("u")).distinct()
 
 
-def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (4, 5), id_col: str = "doc_id", text_col: str = "text", most_rounds: int = 8, ease: int = 8) -> tuple[DataFrame, DataFrame]:
+def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (4, 5), id_col: str = "doc_id", text_col: str = "text", most_rounds: int = 3, ease: int = 8) -> tuple[DataFrame, DataFrame]:
     """``known[id, row, v]`` for every row of ``docs``, and ``stars[v, u]``, the components of all pairs with a similarity of ``share`` or more.
 
     Empty and null texts are one vertex. Buckets with more than ``ease`` pairs apart for each posting are first eased by centres.
