@@ -134,25 +134,30 @@ def equi_depth_buckets(ranked: DataFrame, depth: int, h: int, h_pack: int = 16)
     return build_ndh(ranked.select(F.expr(f"rank div {depth}").alias("leaf"), "key"), h, h_pack)
 
 
-def ndh_matches(ranges: DataFrame, buckets: DataFrame, h: int, bins: int = 8) -> DataFrame:
+def bins_for(n_leaves: int) -> int:
+    """Bits of the curve bins: about a leaf a bin, and 2^16 bins at most, as a window is listed in each one that it meets."""
+    return min(16, max(4, (n_leaves - 1).bit_length()))
+
+
+def ndh_matches(ranges: DataFrame, buckets: DataFrame, h: int, bins: int | None = None) -> DataFrame:
     """``[qid, leaf, cnt, h_lo, h_hi, shared]``: each bucket that a range meets, with the shared curve cells.
 
     An interval join by bins of the curve: both sides are listed in the bins that they touch, and a pair counts in
     the one bin that holds the start of its overlap.
     """
-    shift = max(0, 2 * h - bins)
+    shift = max(0, 2 * h - (bins or bins_for(buckets.count())))
     listed = lambda df: df.withColumn("bin", F.explode(F.sequence(F.expr(f"shiftright(h_lo, {shift})"), F.expr(f"shiftright(h_hi, {shift})"))))
     left = listed(ranges).select("qid", "bin", F.col("h_lo").alias("u"), F.col("h_hi").alias("v"))
     both = left.join(listed(buckets), "bin").where("h_lo <= v AND h_hi >= u").where(F.expr(f"bin = shiftright(greatest(h_lo, u), {shift})"))
     return both.select("qid", "leaf", "cnt", "h_lo", "h_hi", (F.least("h_hi", "v") - F.greatest("h_lo", "u") + 1).alias("shared"))
 
 
-def ndh_selectivity(windows: DataFrame, buckets: DataFrame, h: int, policy: str = "cover") -> DataFrame:
+def ndh_selectivity(windows: DataFrame, buckets: DataFrame, h: int, policy: str = "cover", bins: int | None = None) -> DataFrame:
     """A bucket adds its count times the share of its curve range inside the window."""
-    found = ndh_matches(hilbert_ranges(align(windows, h, policy), h), buckets, h)
+    found = ndh_matches(hilbert_ranges(align(windows, h, policy), h), buckets, h, bins)
     share = F.col("cnt") * F.col("shared") / (F.col("h_hi") - F.col("h_lo") + 1)
     return for_all(windows, found.groupBy("qid").agg(F.sum(share).alias("est")), est=0.0)
 
 
-def ndh_leaves(ranges: DataFrame, buckets: DataFrame, h: int) -> DataFrame:
-    return ndh_matches(ranges, buckets, h).select("qid", F.col("leaf").alias("lo"), F.col("leaf").alias("hi")).distinct()
+def ndh_leaves(ranges: DataFrame, buckets: DataFrame, h: int, bins: int | None = None) -> DataFrame:
+    return ndh_matches(ranges, buckets, h, bins).select("qid", F.col("leaf").alias("lo"), F.col("leaf").alias("hi")).distinct()

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from ..functions.grid import align, for_all
 from ..functions.curve import hilbert_ranges
-from .dh import dh_leaves, dhc_leaves, ndh_leaves
+from .dh import bins_for, dh_leaves, dhc_leaves, ndh_leaves
 
 
 def levels_of(n_leaves: int, fanout: int) -> int:
@@ -57,4 +57,4 @@ def dhc_nodes(windows: DataFrame, blocks: DataFrame, h: int, fanout: int, n_leav
 
 def ndh_nodes(windows: DataFrame, buckets: DataFrame, h: int, fanout: int, n_leaves: int, policy: str = "cover") -> DataFrame:
     ranges = hilbert_ranges(align(windows, h, policy), h)
-    return nodes_accessed(windows, ndh_leaves(ranges, buckets, h), fanout, n_leaves)
+    return nodes_accessed(windows, ndh_leaves(ranges, buckets, h, bins_for(n_leaves)), fanout, n_leaves)

@@ -12,7 +12,7 @@ from ..functions.grid import cell, for_all
 from .exact import overlapping
 from .model import CORNERS, overlaps
 from .nodecost import levels_of
-from .scan import global_rank
+from .scan import global_rank, stored
 
 
 @dataclass(frozen=True)
@@ -31,23 +31,23 @@ class Tree:
 def ranked_items(boxes: DataFrame, h_pack: int = 16) -> DataFrame:
     """``boxes`` with ``key`` (curve number of the centre) and ``rank`` in that order; ties by the corners."""
     centre = boxes.withColumns({"_i": cell((F.col("xl") + F.col("xh")) / 2, h_pack), "_j": cell((F.col("yl") + F.col("yh")) / 2, h_pack)})
-    return global_rank(hilbert_key(centre, "_i", "_j", h_pack).drop("_i", "_j"), "key", list(CORNERS), 2 * h_pack)
+    return global_rank(hilbert_key(centre, "_i", "_j", h_pack).drop("_i", "_j"), ["key", *CORNERS])
 
 
 def pack_tree(boxes: DataFrame, fanout: int = 64, inner: int | None = None, h_pack: int = 16) -> Tree:
     """Leaves of ``fanout`` items in curve order, and ``inner`` nodes to a parent above.
 
     A node's number at any level is its items' rank divided by what the node holds, so one aggregate over
-    (level, node) makes all levels. One count goes to the driver, for the height.
+    (level, node) makes all levels. One count goes to the driver, for the height. Ranked items and nodes are stored: the boxes are read once.
     """
     inner = inner or fanout
     items = ranked_items(boxes, h_pack).withColumn("leaf", F.expr(f"rank div {fanout}"))
-    n = boxes.count()
+    n = items.count()
     n_leaves = -(-n // fanout)
     levels = F.array(*[F.struct(F.lit(t).alias("level"), F.expr(f"rank div {fanout * inner**t}L").alias("node")) for t in range(levels_of(n_leaves, inner))])
     leaves = items.groupBy("leaf").agg(F.min("rank").alias("rank"), F.count("*").alias("n_items"), F.min("xl").alias("xl"), F.min("yl").alias("yl"), F.max("xh").alias("xh"), F.max("yh").alias("yh"))
     nodes = leaves.select(F.inline(levels), "n_items", *CORNERS).groupBy("level", "node").agg(F.sum("n_items").alias("n_items"), F.min("xl").alias("xl"), F.min("yl").alias("yl"), F.max("xh").alias("xh"), F.max("yh").alias("yh"))
-    return Tree(items, nodes.select("level", "node", F.expr(f"node div {inner}").alias("parent"), "n_items", *CORNERS), n_leaves, fanout, inner)
+    return Tree(items, stored(nodes.select("level", "node", F.expr(f"node div {inner}").alias("parent"), "n_items", *CORNERS)), n_leaves, fanout, inner)
 
 
 def tree_nodes(windows: DataFrame, tree: Tree, count_root: bool = True) -> DataFrame:

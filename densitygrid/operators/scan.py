@@ -34,14 +34,25 @@ def prefix_1d(cells: DataFrame, key: str, value: str, bits: int, name: str = "cu
     return both.withColumn(name, (F.col("_base") + F.sum(value).over(inside)).cast("long")).drop("_bucket", "_base")
 
 
-def global_rank(rows: DataFrame, key: str, order: list[str], bits: int, name: str = "rank") -> DataFrame:
-    """Position of each row in order of ``key`` and ``order``, from 0: counts of key buckets first, then a rank inside each."""
-    keep = bits // 2
-    bucketed = rows.withColumn("_bucket", F.expr(f"shiftright({key}, {bits - keep})"))
-    counts = bucketed.groupBy("_bucket").agg(F.count("*").alias("_n"))
-    bases = prefix_1d(counts.withColumnRenamed("_bucket", "_k"), "_k", "_n", keep, "_upto").select(F.col("_k").alias("_bucket"), (F.col("_upto") - F.col("_n")).alias("_base"))
-    inside = W.partitionBy("_bucket").orderBy(key, *order)
-    return bucketed.join(bases, "_bucket").withColumn(name, (F.col("_base") + F.row_number().over(inside) - 1).cast("long")).drop("_bucket", "_base")
+def stored(df: DataFrame) -> DataFrame:
+    """``df`` computed once: checkpointed in the session's shared folder, or persisted where the session has none."""
+    return df.checkpoint() if df.sparkSession.sparkContext.getCheckpointDir() else df.persist()
+
+
+def global_rank(rows: DataFrame, order: list[str], name: str = "rank") -> DataFrame:
+    """Position of each row in order of ``order``, from 0: one range shuffle, then the sizes of the partitions before each one.
+
+    Ties are split by the place in the input, so that no value, however common, makes a large partition. The ranges are
+    sampled, so the sorted rows are stored before their partitions are counted.
+    """
+    tied = rows.withColumn("_tie", F.monotonically_increasing_id())
+    dealt = tied.repartitionByRange(*order, "_tie").sortWithinPartitions(*order, "_tie").drop("_tie")
+    # partition in the upper bits, place in it in the lower 33
+    placed = stored(dealt.withColumn("_at", F.monotonically_increasing_id()).withColumn("_part", F.expr("cast(shiftright(_at, 33) as int)")))
+    sizes = placed.groupBy("_part").agg(F.count("*").alias("_n"))
+    before = W.orderBy("_part").rowsBetween(W.unboundedPreceding, -1)  # a row for each partition
+    bases = sizes.select("_part", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_base"))
+    return placed.join(F.broadcast(bases), "_part").withColumn(name, F.expr("_base + (_at & 8589934591L)")).drop("_part", "_base", "_at")
 
 
 def coarsen(grid: DataFrame, levels: int, values: list[str]) -> DataFrame:

@@ -228,3 +228,16 @@ def test_no_single_partition_over_data(spark, small):
 
     plan = cd.build_cd(load(spark, small, "R_LINE"), 6)._jdf.queryExecution().executedPlan().toString()
     assert "SinglePartition" not in plan
+
+
+def test_one_hot_cell_is_ranked_by_many_tasks(spark):
+    from densitygrid.operators.scan import global_rank
+    from pyspark.sql import functions as F
+
+    rows = spark.range(0, 20_000, 1, 8).select(F.when(F.col("id") < 19_000, 5).otherwise(F.col("id")).alias("key"), F.lit(0.5).alias("xl"))
+    got = global_rank(rows, ["key", "xl"])
+    at = got.select("key", "rank", F.spark_partition_id().alias("p")).collect()
+    assert sorted(r["rank"] for r in at) == list(range(20_000))
+    assert [r["key"] for r in sorted(at, key=lambda r: r["rank"])] == sorted(r["key"] for r in at)
+    sizes = [sum(r["p"] == p for r in at) for p in {r["p"] for r in at}]
+    assert len(sizes) > 1 and max(sizes) < 12_000
