@@ -364,27 +364,33 @@ _err = "SELECT count(*) AS windows, count_if(act = 0) AS no_hits, round(min(p),
 for short in ("rows", "clust", "order", "line"):
     name = {**POINTS, **BOXES}[short]
     both = f"both_ AS (SELECT * FROM ({o.every('count(*)', o.CELL_HIT)}) JOIN ({o.every('count(*)', o.EXACT_HIT, name='act')}) USING (qid))"
-    add(f"err_summary_uni_{short}", partial(summary, name, 9, 200, "nearest"), o.query(o.boxes(name), o.uniform(200), o.cells(9), o.aligned(9, "nearest"), both, select=_err))
+    add(f"err_summary_uni_{short}", partial(summary, name, 9, 1000, "nearest"), o.query(o.boxes(name), o.uniform(1000), o.cells(9), o.aligned(9, "nearest"), both, select=_err))
 
 
 def summary_skew(spark: SparkSession, d: str) -> DataFrame:
     points = load(spark, d, "P_CLUST")
-    windows = workload.skew_windows(dh.build_dh(points, 6), 6, 200)
+    windows = workload.skew_windows(dh.build_dh(points, 6), 6, 1000)
     return metrics.error_summary(metrics.error_report(cd.cd_selectivity(windows, cd.build_cd(points, 9), 9), exact_counts(windows, points)))
 
 
-add("err_summary_skew_clust", summary_skew, o.query(o.boxes("P_CLUST"), o.cum_file(6), o.skewed(6, 200), o.cells(9), o.aligned(9), f"both_ AS (SELECT * FROM ({o.every('count(*)', o.CELL_HIT)}) JOIN ({o.every('count(*)', o.EXACT_HIT, name='act')}) USING (qid))", select=_err))
+add("err_summary_skew_clust", summary_skew, o.query(o.boxes("P_CLUST"), o.cum_file(6), o.skewed(6, 1000), o.cells(9), o.aligned(9), f"both_ AS (SELECT * FROM ({o.every('count(*)', o.CELL_HIT)}) JOIN ({o.every('count(*)', o.EXACT_HIT, name='act')}) USING (qid))", select=_err))
+
+
+LEVELS = (5, 6, 7, 8, 9)
 
 
 def sweep(spark: SparkSession, d: str) -> DataFrame:
     points = load(spark, d, "P_CLUST")
-    rep = report.compare_schemes(_windows(points), points, report.POINT_SCHEMES, (5, 8))
+    rep = report.compare_schemes(_windows(points), points, ("dh", "ndh", "cd"), LEVELS).unionByName(report.thresholds(_windows(points), points, LEVELS))
     return metrics.error_summary(rep, "scheme", "h")
 
 
 def sweep_boxes(spark: SparkSession, d: str) -> DataFrame:
-    boxes = load(spark, d, "R_ORDER")
-    return metrics.error_summary(report.compare_schemes(_windows(boxes), boxes, report.BOX_SCHEMES, (5, 7, 9)), "scheme", "h")
+    parts = []
+    for name in ("R_ORDER", "R_LINE"):
+        boxes = load(spark, d, name)
+        parts.append(report.tagged(report.compare_schemes(_windows(boxes), boxes, report.BOX_SCHEMES, LEVELS), dataset=name))
+    return metrics.error_summary(report.union_all(parts), "dataset", "scheme", "h")
 
 
 def level_pick(spark: SparkSession, d: str) -> DataFrame:
@@ -398,9 +404,15 @@ add("level_sweep_boxes", sweep_boxes)
 add("level_pick", level_pick)
 add("level_advice", lambda s, d: advisor.advise_level(load(s, d, "R_LINE"), workload.uniform_windows(s, 60)))
 add("nodes_sweep", lambda s, d: metrics.error_summary(report.compare_nodes(_windows(b := load(s, d, "P_CLUST")), b, report.POINT_SCHEMES, (7,)), "scheme", "h"))
-add("averages_table", lambda s, d: report.average_table(report.averages(s, d, ("P_CLUST", "R_ORDER"), 60, 8)))
-add("averages", lambda s, d: report.averages(s, d, n=100, h=9))
-add("storage", lambda s, d: report.storage_report(load(s, d, "P_CLUST"), (5, 6, 7)))
+add("averages_table", lambda s, d: report.average_table(report.averages(s, d)))
+add("averages", lambda s, d: report.averages(s, d))
+add("storage", lambda s, d: report.union_all([report.tagged(report.storage_report(load(s, d, n), LEVELS), dataset=n) for n in ("P_CLUST", "R_ORDER")]))
+add("id_fine_levels", lambda s, d: metrics.error_summary(report.compare_schemes(_windows(b := load(s, d, "R_ORDER")), b, ("id",), (10, 12)), "scheme", "h"))
+add("level_by_window", lambda s, d: report.level_by_window(report.compare_schemes(_windows(b := load(s, d, "P_CLUST")), b, ("dh", "cd"), LEVELS)))
+add("models_uniform_windows", lambda s, d: report.model_errors(workload.uniform_windows(s, 1000), load(s, d, "P_CLUST")))
+add("models_data_windows", lambda s, d: report.model_errors(workload.skew_windows(dh.build_dh(b := load(s, d, "P_CLUST"), 6), 6, 1000), b))
+add("size_effect", lambda s, d: report.size_effect(load(s, d, "R_LINE")))
+add("time_report", lambda s, d: report.time_report(s, b := load(s, d, "P_CLUST"), _windows(b), 7, runs=1))
 add("err_rollup", lambda s, d: metrics.error_rollup(report.compare_schemes(_windows(b := load(s, d, "R_ORDER")), b, ("cd", "id"), (5, 6)), "scheme", "h"))
 
 

@@ -8,9 +8,10 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators import cd, dh, incremental, metrics, nodecost
+from ..operators import baselines, cd, dh, incremental, metrics, nodecost
 from ..operators.exact import exact_counts
 from ..operators.rtree import Tree, pack_tree, tree_nodes
+from ..operators.scan import stored
 from ..sources import datasets, workload
 
 POINT_SCHEMES = ("dh", "dhc", "ndh", "cd")
@@ -45,6 +46,57 @@ def estimate_nodes(windows: DataFrame, boxes: DataFrame, scheme: str, h: int, tr
     return nodecost.dh_nodes(windows, file, h, tree.fanout, tree.n_leaves, policy)
 
 
+def thresholds(windows: DataFrame, points: DataFrame, levels: tuple[int, ...], values: tuple[float, ...] = (0.6, 1.2, 1.8), policy: str = "cover") -> DataFrame:
+    """The long report of the compressed file at each threshold; ``scheme`` names it."""
+    parts = []
+    for h in levels:
+        file = stored(dh.build_dh(points, h))
+        parts += [tagged(dh.dhc_selectivity(windows, dh.build_dhc(file, h, t), h, policy).select("qid", F.col("est").cast("double").alias("est")), scheme=f"dhc {t}", h=h) for t in values]
+    return metrics.error_report(union_all(parts), exact_counts(windows, points))
+
+
+def level_by_window(report: DataFrame, target: float = 5.0, fallback: int = 9) -> DataFrame:
+    """For each scheme and window the lowest level whose error is below ``target`` percent, with the error there; ``fallback`` where none is."""
+    good = F.coalesce(F.col("pct_err"), F.when(F.col("abs_err") == 0, 0.0).otherwise(float("inf"))) < target
+    best = F.min(F.when(good, F.struct("h", "abs_err", "est", "act")))
+    last = F.max(F.when(F.col("h") == fallback, F.struct("h", "abs_err", "est", "act")))
+    picked = report.groupBy("scheme", "qid").agg(F.coalesce(best, last).alias("at"), F.max(good).alias("met"))
+    return picked.select("scheme", "qid", "at.h", F.round("at.est", 4).alias("est"), "at.act", "met")
+
+
+def model_errors(windows: DataFrame, boxes: DataFrame, h: int = 8, policy: str = "nearest") -> DataFrame:
+    """``[model, ...summary]``: CD beside the earlier models, over the same windows."""
+    models = {
+        "cd": lambda: cd.cd_selectivity(windows, cd.build_cd(boxes, h), h, policy),
+        "uniform": lambda: baselines.uniform_model(windows, boxes),
+        "extents": lambda: baselines.extent_formula(windows, boxes),
+        "density": lambda: baselines.density_model(windows, boxes),
+        "equi-area": lambda: baselines.bucket_estimate(windows, baselines.bucket_histogram(boxes, "equi_area", 32)),
+        "equi-count": lambda: baselines.bucket_estimate(windows, baselines.bucket_histogram(boxes, "equi_count", 32)),
+        "min-skew": lambda: baselines.bucket_estimate(windows, baselines.bucket_histogram(boxes, "min_skew", 32)),
+        "centres": lambda: baselines.center_histogram(windows, boxes, h, policy),
+        "fractal": lambda: baselines.fractal_model(windows, boxes),
+        "independent": lambda: baselines.independent_histograms(windows, boxes),
+        "sample": lambda: baselines.sampled_counts(windows, boxes),
+    }
+    parts = [tagged(make().select("qid", F.col("est").cast("double").alias("est")), model=name) for name, make in models.items()]
+    return metrics.error_summary(metrics.error_report(union_all(parts), exact_counts(windows, boxes)), "model")
+
+
+def size_effect(boxes: DataFrame, shares: tuple[int, ...] = (8, 4, 2, 1), h: int = 8, fanout: int = 64) -> DataFrame:
+    """``[one_in, n_items, scheme, bytes, pct_of_tree]``: file sizes against the tree's for one in 8, 4, 2 and 1 objects, by hash."""
+    sizes = boxes.agg(*[F.count_if(F.pmod(F.xxhash64("xl", "yl", "xh", "yh"), F.lit(k)) == 0).alias(f"n{k}") for k in shares]).first()
+    rows = []
+    for k in shares:
+        n, leaves = sizes[f"n{k}"], -(-sizes[f"n{k}"] // fanout)
+        nodes, level = leaves, leaves
+        while level > 1:
+            level = -(-level // fanout)
+            nodes += level
+        rows += [(k, n, s, metrics.file_bytes(s, h, n_leaves=leaves), round(metrics.file_bytes(s, h, n_leaves=leaves) / max(1, metrics.tree_bytes(n, nodes)) * 100, 6)) for s in ("dh", "ndh", "id", "cd")]
+    return boxes.sparkSession.createDataFrame(rows, "one_in int, n_items long, scheme string, bytes long, pct_of_tree double")
+
+
 def union_all(parts: list[DataFrame]) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)
 
@@ -110,7 +162,7 @@ def storage_report(boxes: DataFrame, levels: tuple[int, ...] = (5, 6, 7, 8, 9),
 
 
 def time_report(spark: SparkSession, boxes: DataFrame, windows: DataFrame, h: int = 8, fanout: int = 64, schemes: tuple[str, ...] = POINT_SCHEMES, runs: int = 3) -> DataFrame:
-    """``[scheme, build_s, estimate_s, pct_of_query, pct_of_build]``: medians of wall clocks against the tree's; each action is run ``runs`` times."""
+    """``[scheme, build_s, estimate_s, nodes_s, pct_of_query, nodes_pct_of_query, pct_of_build]``, estimates of items and of nodes: medians of wall clocks against the tree's; each action is run ``runs`` times."""
 
     def clock(make) -> float:
         took = []
@@ -135,6 +187,7 @@ def time_report(spark: SparkSession, boxes: DataFrame, windows: DataFrame, h: in
         ask = {"cd": lambda f: cd.cd_selectivity(windows, f, h), "id": lambda f: incremental.id_selectivity(windows, f, h), "ndh": lambda f: dh.ndh_selectivity(windows, f, h), "dhc": lambda f: dh.dhc_selectivity(windows, f, h), "dh": lambda f: dh.dh_selectivity(windows, f, h)}[s]
         build, est = clock(make), clock(lambda ask=ask, file=file: ask(file))
         file.unpersist()
-        rows.append((s, build, est, est / query * 100, build / build_tree * 100))
+        nodes = clock(lambda s=s: estimate_nodes(windows, boxes, s, h, kept))
+        rows.append((s, build, est, nodes, est / query * 100, nodes / query * 100, build / build_tree * 100))
     kept.items.unpersist(), kept.nodes.unpersist()
-    return spark.createDataFrame(rows, "scheme string, build_s double, estimate_s double, pct_of_query double, pct_of_build double")
+    return spark.createDataFrame(rows, "scheme string, build_s double, estimate_s double, nodes_s double, pct_of_query double, nodes_pct_of_query double, pct_of_build double")

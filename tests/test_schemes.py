@@ -235,8 +235,13 @@ def test_one_hot_cell_is_ranked_by_many_tasks(spark):
     from pyspark.sql import functions as F
 
     rows = spark.range(0, 20_000, 1, 8).select(F.when(F.col("id") < 19_000, 5).otherwise(F.col("id")).alias("key"), F.lit(0.5).alias("xl"))
-    got = global_rank(rows, ["key", "xl"])
-    at = got.select("key", "rank", F.spark_partition_id().alias("p")).collect()
+    name = "spark.sql.adaptive.coalescePartitions.enabled"  # which would join these few rows again
+    before = spark.conf.get(name)
+    spark.conf.set(name, "false")
+    try:
+        at = global_rank(rows, ["key", "xl"]).select("key", "rank", F.spark_partition_id().alias("p")).collect()
+    finally:
+        spark.conf.set(name, before)
     assert sorted(r["rank"] for r in at) == list(range(20_000))
     assert [r["key"] for r in sorted(at, key=lambda r: r["rank"])] == sorted(r["key"] for r in at)
     sizes = [sum(r["p"] == p for r in at) for p in {r["p"] for r in at}]
