@@ -2,7 +2,7 @@
 
 Each round rewires every vertex to the smallest vertex it can see, first among larger
 neighbours and then among smaller ones, until the table is a set of stars. Vertices
-and links stay distributed; the driver only sees a count and a checksum per round.
+and links stay distributed; the driver only learns once a round whether all are stars.
 """
 
 from __future__ import annotations
@@ -13,9 +13,11 @@ from pyspark.sql import functions as F
 from .base import materialise
 
 
-def _mark(links: DataFrame) -> tuple:
-    row = links.agg(F.count("*").alias("n"), F.sum(F.xxhash64("v", "u").cast("decimal(38,0)")).alias("mark")).first()
-    return row.n, row.mark
+def _are_stars(links: DataFrame) -> bool:
+    """Whether each vertex has one link downwards and no vertex with one is linked to; then u is the smallest of its component."""
+    ends = links.select(F.col("v").alias("x"), F.lit(1).alias("down"), F.lit(0).alias("up"))
+    ends = ends.unionByName(links.select(F.col("u").alias("x"), F.lit(0).alias("down"), F.lit(1).alias("up")))
+    return ends.groupBy("x").agg(F.sum("down").alias("down"), F.max("up").alias("up")).where("down > 1 or down > 0 and up > 0").isEmpty()
 
 
 def _outward(links: DataFrame) -> DataFrame:
@@ -38,16 +40,13 @@ def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
     Vertices without links do not appear. An empty table gives an empty table.
     """
     now = materialise(links.select(F.greatest("v", "u").alias("v"), F.least("v", "u").alias("u")).where("v <> u").distinct(), "links")
-    mark = _mark(now)
-    if not mark[0]:
-        return now
     for _ in range(most_rounds):
-        now = materialise(_inward(_outward(now).where("v <> u").distinct()).where("v <> u").distinct(), "links")
-        new = _mark(now)
-        if new == mark:
+        if _are_stars(now):
             return now
-        mark = new
-    raise RuntimeError(f"no fixed point after {most_rounds} rounds")
+        now = materialise(_inward(_outward(now).where("v <> u").distinct()).where("v <> u").distinct(), "links")
+    if _are_stars(now):
+        return now
+    raise RuntimeError(f"no stars after {most_rounds} rounds")
 
 
 def row_mark(docs: DataFrame) -> Column:
