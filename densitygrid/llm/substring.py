@@ -180,7 +180,8 @@ class RunStore:
     """The runs of one bucket: smallest last; a run absorbs those before it that are not twice its size."""
 
     def __init__(self, history: list[Run]):
-        self.history = sorted(history, key=lambda r: -len(r.hi))
+        # all of history is older, whatever its ids: null ones count too
+        self.history = [Run(r.hi, r.lo, np.zeros_like(r.doc)) for r in sorted(history, key=lambda r: -len(r.hi))]
         self.own: list[Run] = []
 
     def ask(self, hi: np.ndarray, lo: np.ndarray, doc: np.ndarray) -> np.ndarray:
@@ -342,7 +343,8 @@ def remove_repeats(docs: DataFrame, window: int = 13, index: str | None = None,
 
     Older: of a smaller id, or part of ``index``. ``text`` is the kept words, joined by one space. With
     ``index`` (a folder in a shared store), the windows of ``docs`` are added to its runs there, so that the next batch
-    meets them; the runs of a bucket are rewritten as one when the folder holds more than four batches.
+    meets them; the runs of a bucket are rewritten as one when the folder holds more than four batches. Buckets grow
+    with history: runs of fewer buckets are dealt anew as they are read. One batch at a time may use an index.
 
     Null and empty texts have no words. Rows that repeat an id are one document as to age and do not
     remove each other's words; a null id is younger than all others. An empty table gives no rows.
@@ -350,11 +352,12 @@ def remove_repeats(docs: DataFrame, window: int = 13, index: str | None = None,
     spark = docs.sparkSession
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     history = _open_index(spark, index)
-    if history is None:
-        size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-        buckets = max(8, round(size / 6 / bucket_windows))
-    else:
-        buckets = history.select("chunk").first()[0]
+    size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    buckets = max(8, round(size / 6 / bucket_windows))
+    if history is not None:
+        held, most = history.agg(F.sum(F.octet_length("body")) / 18, F.max("chunk")).first()
+        buckets = max(most, round(size / 6 / bucket_windows + held / bucket_windows))
+        history = redealt(history, buckets)
     partitions = max(int(spark.conf.get("spark.sql.shuffle.partitions")), buckets // 4)
     parcels = hash_parcels(docs, window, buckets)
     if history is not None:
@@ -362,24 +365,66 @@ def remove_repeats(docs: DataFrame, window: int = 13, index: str | None = None,
     answers = answer(parcels, partitions, batches_a_bucket)
     if index is not None:
         answers = materialise(answers, "window-answers")
-        answers.where("kind = 2").withColumn("chunk", F.lit(buckets).cast("long")).write.mode("append").parquet(f"{index}/runs")
+        _add_folder(answers.where("kind = 2").withColumn("chunk", F.lit(buckets).cast("long")), index, "batch")
         compact(spark, index)
     bits = answers.where("kind = 1")
     return apply_bits(text_parcels(docs).unionByName(bits), partitions, window, buckets)
 
 
+def _folders(spark: SparkSession, index: str) -> list[tuple[int, str, bool]]:
+    """Number, kind and completeness of the folders of runs, in order. Folders are written once and never changed."""
+    jvm = spark._jvm.org.apache.hadoop.fs
+    path = jvm.Path(index)
+    fs = path.getFileSystem(spark._jsc.hadoopConfiguration())
+    if not fs.exists(path):
+        return []
+    names = [f.getPath().getName() for f in fs.listStatus(path)]
+    parts = [n.split("-") for n in names if n.startswith(("batch-", "whole-"))]
+    return sorted((int(number), kind, fs.exists(jvm.Path(f"{index}/{kind}-{number}/_SUCCESS"))) for kind, number in parts)
+
+
+def _live(spark: SparkSession, index: str) -> list[str]:
+    """The complete folders that make up the index: the last compacted one and the batches after it."""
+    done = [(number, kind) for number, kind, complete in _folders(spark, index) if complete]
+    first = max((number for number, kind in done if kind == "whole"), default=0)
+    return [f"{index}/{kind}-{number:09d}" for number, kind in done if number >= first]
+
+
+def _add_folder(runs: DataFrame, index: str, kind: str) -> None:
+    """Write ``runs`` as the next folder; it counts once its mark of success is there, so a stop in between leaves the index as it was."""
+    number = max((n for n, _, _ in _folders(runs.sparkSession, index)), default=0) + 1
+    runs.write.option("mapreduce.fileoutputcommitter.marksuccessfuljobs", "true").parquet(f"{index}/{kind}-{number:09d}")
+
+
 def _open_index(spark: SparkSession, index: str | None) -> DataFrame | None:
-    if index is None:
-        return None
-    path = spark._jvm.org.apache.hadoop.fs.Path(f"{index}/runs")
-    if not path.getFileSystem(spark._jsc.hadoopConfiguration()).exists(path):
+    live = _live(spark, index) if index is not None else []
+    if not live:
         return None
-    found = spark.read.parquet(f"{index}/runs")
+    found = spark.read.schema(PARCEL).parquet(*live)
     return None if found.isEmpty() else found
 
 
+def redealt(runs: DataFrame, buckets: int) -> DataFrame:
+    """Runs of fewer ``buckets`` are split by the buckets there are now."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows in groups(batches, 1):
+            for r in rows:
+                hi, lo, doc = _read_run(r[4])
+                bucket = (hi >> np.uint64(40)) % np.uint64(buckets)
+                for k in np.unique(bucket).tolist():
+                    at = bucket == k
+                    yield _parcels([(2, k, buckets, None, hi[at].tobytes() + lo[at].tobytes() + doc[at].tobytes())])
+
+    return runs.where(F.col("chunk") == buckets).unionByName(runs.where(F.col("chunk") != buckets).mapInArrow(run, PARCEL))
+
+
 def compact(spark: SparkSession, index: str, most_runs: int = 4) -> None:
-    """Merge the runs of each bucket into one once a bucket has more than ``most_runs``; readers see the old or the new folder."""
+    """Merge the runs of each bucket into one once a bucket has more than ``most_runs``.
+
+    The merged runs go to a folder of their own, which takes the place of those before it once it is complete; only then are
+    these deleted. A stop at any point leaves an index that is whole; what it leaves behind goes with the next compaction.
+    """
     runs = _open_index(spark, index)
     if runs is None or runs.groupBy("dest").count().agg(F.max("count")).first()[0] <= most_runs:
         return
@@ -389,13 +434,15 @@ def compact(spark: SparkSession, index: str, most_runs: int = 4) -> None:
             made = merge_runs([Run(*_read_run(r[4])) for r in rows])
             yield _parcels([(2, rows[0][1], rows[0][2], None, made.hi.tobytes() + made.lo.tobytes() + made.doc.tobytes())])
 
-    partitions = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    runs.repartition(partitions, "dest").sortWithinPartitions("dest").mapInArrow(run, PARCEL).write.mode("overwrite").parquet(f"{index}/compacted")
+    partitions, buckets = int(spark.conf.get("spark.sql.shuffle.partitions")), runs.agg(F.max("chunk")).first()[0]
+    merged = redealt(runs, buckets).repartition(partitions, "dest").sortWithinPartitions("dest").mapInArrow(run, PARCEL)
+    _add_folder(merged, index, "whole")
+    live = set(_live(spark, index))
     jvm = spark._jvm.org.apache.hadoop.fs
-    old, new = jvm.Path(f"{index}/runs"), jvm.Path(f"{index}/compacted")
-    fs = old.getFileSystem(spark._jsc.hadoopConfiguration())
-    fs.delete(old, True)
-    fs.rename(new, old)
+    for number, kind, _ in _folders(spark, index):
+        if (path := f"{index}/{kind}-{number:09d}") not in live:
+            old = jvm.Path(path)
+            old.getFileSystem(spark._jsc.hadoopConfiguration()).delete(old, True)
 
 
 def op5_substring(spark: SparkSession, sf_dir: str) -> DataFrame:

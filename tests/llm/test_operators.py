@@ -253,12 +253,47 @@ def test_substring_index_grows_by_batches(docs, tmp_path):
     assert got == whole
     spark = docs.sparkSession
     substring.compact(spark, path, most_runs=1)
-    runs = spark.read.parquet(f"{path}/runs")
-    assert runs.count() == runs.select("dest").distinct().count()
+    runs = substring._open_index(spark, path)
+    assert len(substring._live(spark, path)) == 1 and runs.count() == runs.select("dest").distinct().count()
     again = substring.remove_repeats(docs.where("doc_id < 60"), index=path)
     assert again.agg(F.sum("n_words") - F.sum("n_removed")).first()[0] < 0.2 * again.agg(F.sum("n_words")).first()[0]
 
 
+def test_substring_index_survives_a_stopped_compaction(docs, tmp_path, monkeypatch):
+    """Stopped before its mark of success or before the old folders go, a compaction leaves the same runs."""
+    spark, path, live = docs.sparkSession, str(tmp_path / "index"), substring._live
+    for part in ("doc_id < 20", "doc_id BETWEEN 20 AND 40"):
+        substring.remove_repeats(docs.where(part), index=path)
+
+    def windows():
+        rows = substring._open_index(spark, path).collect()
+        return sorted({pair for r in rows for pair in zip(*(x.tolist() for x in substring._read_run(bytes(r.body))[:2]), strict=True)})
+
+    want = windows()
+    assert want
+    (tmp_path / "index" / "whole-000000003").mkdir()  # no mark of success
+    assert windows() == want
+    monkeypatch.setattr(substring, "_live", lambda *a: 1 / 0 if len(list((tmp_path / "index").glob("whole-*/_SUCCESS"))) else live(*a))
+    with pytest.raises(ZeroDivisionError):
+        substring.compact(spark, path, most_runs=1)
+    monkeypatch.undo()
+    assert windows() == want and len(substring._live(spark, path)) == 1
+    substring.remove_repeats(docs.where("doc_id BETWEEN 41 AND 60"), index=path)
+    substring.compact(spark, path, most_runs=1)
+    assert len(list((tmp_path / "index").iterdir())) == 1 and set(want) <= set(windows())
+
+
+def test_substring_index_deals_more_buckets_as_it_grows_and_keeps_null_ids(docs, tmp_path):
+    spark, path = docs.sparkSession, str(tmp_path / "index")
+    said = " ".join(f"w{i}" for i in range(40))
+    first = spark.createDataFrame([(None, said)], "doc_id long, text string")
+    assert substring.remove_repeats(first, index=path).first().n_removed == 0
+    substring.remove_repeats(docs.where("doc_id < 40"), index=path, bucket_windows=500)
+    assert substring._open_index(spark, path).agg(F.max("chunk")).first()[0] > 8
+    again = spark.createDataFrame([(-1, said)], "doc_id long, text string")
+    assert substring.remove_repeats(again, index=path).first().n_removed == 40
+
+
 def test_substring_odd_rows(odd, none):
     got = Counter((r.doc_id, r.n_words, r.n_removed) for r in substring.remove_repeats(odd).collect())
     assert got == Counter({(1, 0, 0): 1, (2, 0, 0): 1, (3, 3, 0): 2, (None, 4, 0): 1, (4, 30000, 0): 1, (5, 30000, 30000): 1, (6, 0, 0): 1, (6, 3, 0): 1})
