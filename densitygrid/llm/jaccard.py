@@ -169,10 +169,10 @@ def sifted(pairs: DataFrame, one: DataFrame, share: tuple[int, int]) -> DataFram
     return both.select("v", "u", "a.bits", F.col("z.bits").alias("other"), (F.col("a.n") + F.col("z.n")).cast("long").alias("n")).mapInArrow(run, "v long, u long")
 
 
-def verified(pairs: DataFrame, rows: DataFrame, known: DataFrame, k: int, share: tuple[int, int]) -> DataFrame:
+def verified(pairs: DataFrame, rows: DataFrame, one: DataFrame, k: int, share: tuple[int, int]) -> DataFrame:
     """The ``pairs[v, u]`` whose sets are similar. One row of each vertex is read."""
-    wanted = pairs.select("v").union(pairs.select("u")).distinct()
-    one = known.groupBy("v").agg(F.min("row").alias("row")).join(wanted, "v", "left_semi").select("row")
+    wanted = pairs.select(F.explode(F.array("v", "u")).alias("v"))
+    marks = one.select("v", "row").join(wanted, "v", "left_semi").select("row")
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -181,7 +181,7 @@ def verified(pairs: DataFrame, rows: DataFrame, known: DataFrame, k: int, share:
             yield pa.RecordBatch.from_arrays([pa.array(v.view(np.int64)), pa.array([shingles(w, k).tobytes() for w in words], pa.binary())], ["v", "body"])
 
     # repeated rows have one mark
-    bodies = rows.join(one, "row", "left_semi").select("text").mapInArrow(sets, "v long, body binary")
+    bodies = rows.join(marks, "row", "left_semi").select("text").mapInArrow(sets, "v long, body binary")
     bodies = materialise(bodies.dropDuplicates(["v"]), "shingle-sets")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -278,14 +278,15 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (4, 5)
     order = spark.sparkContext.broadcast(frequent_shingles(rows, k))
     known = materialise(sketches(rows, order, k, share).withColumn("at", F.monotonically_increasing_id()), "sketches")
     first = known.groupBy("v").agg(F.min("at").alias("at")).select("at")
-    one = materialise(known.join(first, "at", "left_semi").select("v", "n", "fp", "bits", "keys"), "vertices")
+    one = materialise(known.join(first, "at", "left_semi").select("v", "row", "n", "fp", "bits", "keys"), "vertices")
     entries = materialise(postings(one), "postings")
     known, n_rows = known.select("id", "row", "v"), entries.count()
-    tested = spark.createDataFrame([], "v long, u long")
 
-    def similar_of(pairs: DataFrame) -> tuple[DataFrame, DataFrame]:
-        pairs = materialise(sifted(pairs, one, share).join(tested, ["v", "u"], "left_anti"), "pairs")
-        return pairs, materialise(verified(pairs, rows, known, k, share), "similar-pairs")
+    def similar_of(pairs: DataFrame, tested: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+        # written first: of a known size, so that few pairs are sent to the vertices, not the vertices dealt out to them
+        pairs = materialise(pairs, "met-pairs")
+        pairs = materialise(sifted(pairs if tested is None else pairs.join(tested, ["v", "u"], "left_anti"), one, share), "pairs")
+        return pairs, materialise(verified(pairs, rows, one, k, share), "similar-pairs")
 
     tested, found = similar_of(by_fingerprint(one))
     stars, before = components(found), float("inf")
@@ -303,7 +304,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (4, 5)
             labelled = labelled.join(sizes.select("key"), "key", "left_semi")
             centre = labelled.groupBy("key").agg(F.min(F.struct(F.xxhash64("v", F.lit(r)), F.col("v").alias("u"), F.col("n").alias("m"), F.col("root").alias("other"))).alias("c")).select("key", "c.u", "c.m", "c.other")
             pairs = ordered(labelled.join(centre, "key").where("root <> other").where(fits).select("v", "u"))
-        new, found = similar_of(pairs)
+        new, found = similar_of(pairs, tested)
         tested = tested.unionByName(new)
         stars = components(stars.unionByName(found))
         if last:

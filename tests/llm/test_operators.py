@@ -106,10 +106,23 @@ def test_simhash_odd_rows(odd, none):
     assert simhash.near_duplicates(none).count() == 0
 
 
-def test_components_of_a_path(spark):
+@pytest.mark.parametrize("block", [components.BLOCK, 7])
+def test_components_of_a_path(spark, block):
     n = 40
     path = spark.createDataFrame([(i, i + 1) for i in range(n)], "v long, u long")
-    assert {(r.v, r.u) for r in components.components(path).collect()} == {(i, 0) for i in range(1, n + 1)}
+    assert {(r.v, r.u) for r in components.components(path, block=block).collect()} == {(i, 0) for i in range(1, n + 1)}
+
+
+@pytest.mark.parametrize("block", [components.BLOCK, 40, 1])
+def test_components_of_any_links(spark, block):
+    r = np.random.default_rng(3)
+    links = [(int(a), int(b)) for a, b in r.integers(-60, 60, (70, 2))] + [(500, x) for x in range(100, 160)] * 2
+    verts = sorted({x for p in links for x in p})
+    near = set(links) | {(b, a) for a, b in links}
+    want = dict(zip(verts, smallest_reachable([(x, x) for x in verts], lambda a, b: (a[1], b[1]) in near), strict=True))
+    got = [(x.v, x.u) for x in components.components(spark.createDataFrame(links, "v long, u long").repartition(3), block=block).collect()]
+    assert len(got) == len(dict(got)) and dict(got) == {x: y for x, y in want.items() if x != y}
+    assert components.components(spark.createDataFrame([], "v long, u long"), block=block).count() == 0
 
 
 # --- near-duplicates of the pipeline ---------------------------------------------------------------
