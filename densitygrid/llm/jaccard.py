@@ -7,7 +7,7 @@
    shingle among the first n - ceil(share * n) + 1 of each, so only these are posted. Any order finds
    all pairs; shingles that a sample of the documents repeats often come last, which keeps buckets small.
 4. Pairs that meet in the buckets of shingles are discarded by the tables of distances to pivots, then by their fingerprints, then by
-   bitmaps of parities, which bound the symmetric difference of two sets from below; the others are verified on the whole sets.
+   short and full bitmaps of parities, which bound the symmetric difference of two sets from below; the others are verified on the whole sets.
 5. Only components are wanted, so while buckets are large each member is first compared with one
    centre of its bucket; at the end, all pairs of a bucket that are not yet in one component are compared.
 """
@@ -77,6 +77,12 @@ def parities(of: np.ndarray) -> bytes:
     return np.packbits(np.bincount((of & np.uint64(classes - 1)).astype(np.int64), minlength=classes).astype(np.uint8) & 1, bitorder="little").tobytes()
 
 
+def short_parities(of: np.ndarray) -> np.ndarray:
+    """The same for 128 classes at any size, as two 64-bit words: enough to tell most sets of up to some hundred shingles apart in their buckets."""
+    odd = np.bincount((of & np.uint64(127)).astype(np.int64), minlength=128).astype(np.uint8) & 1
+    return np.packbits(odd, bitorder="little").view(np.int64)
+
+
 def fold(bits: bytes, size: int) -> int:
     """A bitmap as a number of ``size`` bytes: classes that agree in the bits left are added up."""
     number = int.from_bytes(bits, "little")
@@ -96,25 +102,27 @@ def texts(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 
 def sketches(rows: DataFrame, order: Broadcast, k: int, share: tuple[int, int]) -> DataFrame:
-    """``[id, row, v, n, fp, bits, keys]`` for each row: its vertex, the size, fingerprint and parities of its set, and the shingles it posts."""
+    """``[id, row, v, n, fp, low, high, bits, keys]`` for each row: its vertex, the size, fingerprint, short and full parities of its set, and the shingles it posts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            vs, ns, fps, bits, keys = [], [], [], [], []
+            vs, ns, fps, short, bits, keys = [], [], [], [], [], []
             for t in b.column(2):
                 words = normal(t.as_py())
                 own = shingles(words, k)
                 vs.append(vertex(words))
                 ns.append(len(own))
                 fps.append(majority(own) if len(own) else 0)
+                short.append(short_parities(own))
                 bits.append(parities(own))
                 keys.append(prefix(own, *order.value, share) if len(own) else own)
             edges = np.cumsum([0, *map(len, keys)])
             lists = pa.ListArray.from_arrays(pa.array(edges, pa.int32()), pa.array(np.concatenate([np.zeros(0, np.uint64), *keys]).view(np.int64)))
             vs, fps = (pa.array(np.array(x, np.uint64).view(np.int64)) for x in (vs, fps))
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), vs, pa.array(ns, pa.int64()), fps, pa.array(bits, pa.binary()), lists], ["id", "row", "v", "n", "fp", "bits", "keys"])
+            low, high = (pa.array(x, pa.int64()) for x in np.array(short, np.int64).reshape(-1, 2).T)
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), vs, pa.array(ns, pa.int64()), fps, low, high, pa.array(bits, pa.binary()), lists], ["id", "row", "v", "n", "fp", "low", "high", "bits", "keys"])
 
-    return rows.mapInArrow(run, "id long, row long, v long, n long, fp long, bits binary, keys array<long>")
+    return rows.mapInArrow(run, "id long, row long, v long, n long, fp long, low long, high long, bits binary, keys array<long>")
 
 
 def frequent_shingles(rows: DataFrame, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -193,8 +201,8 @@ def verified(pairs: DataFrame, rows: DataFrame, one: DataFrame, k: int, share: t
     return pairs.join(a, "v").join(z, "u").select("v", "u", "a", "z").mapInArrow(run, "v long, u long")
 
 
-def class_pairs(v: np.ndarray, n: np.ndarray, f: np.ndarray, root: np.ndarray, edges: np.ndarray, share: tuple[int, int], small: int = 16) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs of the classes between ``edges`` that are in different components and that sizes, pivot distance tables and fingerprints allow."""
+def class_pairs(v: np.ndarray, n: np.ndarray, f: np.ndarray, odd: np.ndarray, root: np.ndarray, edges: np.ndarray, share: tuple[int, int], small: int = 16) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs of the classes between ``edges`` that are in different components and that sizes, pivot distance tables, fingerprints and short parities ``odd`` allow."""
     table, sizes, out = distance_table(f, pivots(8)), np.diff(edges), []
 
     def take(a: np.ndarray, b: np.ndarray, tables: tuple[np.ndarray, np.ndarray]) -> None:
@@ -202,6 +210,7 @@ def class_pairs(v: np.ndarray, n: np.ndarray, f: np.ndarray, root: np.ndarray, e
         few = np.minimum(n[a], n[b]) < FEW
         ok &= few | (np.abs(tables[0] - tables[1]).max(1) <= BITS)  # the triangle inequality
         ok &= few | (np.bitwise_count(f[a] ^ f[b]) <= BITS)
+        ok &= (share[1] + share[0]) * np.bitwise_count(odd[a] ^ odd[b]).sum(1, dtype=np.int64) <= (share[1] - share[0]) * (n[a] + n[b])
         if ok.any():
             out.append((np.maximum(v[a[ok]], v[b[ok]]), np.minimum(v[a[ok]], v[b[ok]])))
 
@@ -231,15 +240,15 @@ def apart(labelled: DataFrame, sizes: DataFrame, share: tuple[int, int], class_l
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             lists = b.column(0)
-            v, n, f, root = (lists.flatten().field(i).to_numpy() for i in range(4))
+            v, n, f, low, high, root = (lists.flatten().field(i).to_numpy() for i in range(6))
             edges = np.asarray(lists.offsets)
-            x, y = class_pairs(v, n, f.view(np.uint64), root, edges - edges[0], share)
+            x, y = class_pairs(v, n, f.view(np.uint64), np.stack((low, high), 1).view(np.uint64), root, edges - edges[0], share)
             yield pa.RecordBatch.from_arrays([pa.array(x), pa.array(y)], ["v", "u"])
 
     open_ = sizes.where("s < b * b").select("key", F.ceil(F.col("b") / class_limit).cast("int").alias("parts"))
     mine, other = F.pmod(F.xxhash64("v"), F.col("parts")).cast("int"), F.col("other")
     dealt = labelled.join(open_, "key").withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    members = F.collect_list(F.struct("v", "n", "fp", "root")).alias("members")
+    members = F.collect_list(F.struct("v", "n", "fp", "low", "high", "root")).alias("members")
     return dealt.groupBy("key", F.least("mine", other).alias("p"), F.greatest("mine", other).alias("q")).agg(members).select("members").mapInArrow(run, "v long, u long").distinct()
 
 
@@ -278,7 +287,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (4, 5)
     order = spark.sparkContext.broadcast(frequent_shingles(rows, k))
     known = materialise(sketches(rows, order, k, share).withColumn("at", F.monotonically_increasing_id()), "sketches")
     first = known.groupBy("v").agg(F.min("at").alias("at")).select("at")
-    one = materialise(known.join(first, "at", "left_semi").select("v", "row", "n", "fp", "bits", "keys"), "vertices")
+    one = materialise(known.join(first, "at", "left_semi").select("v", "row", "n", "fp", "low", "high", "bits", "keys"), "vertices")
     entries = materialise(postings(one), "postings")
     known, n_rows = known.select("id", "row", "v"), entries.count()
 
@@ -290,9 +299,10 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (4, 5)
 
     tested, found = similar_of(by_fingerprint(one))
     stars, before = components(found), float("inf")
-    fits = share[1] * F.least("n", "m") >= share[0] * F.greatest("n", "m")
+    odd = F.bit_count(F.col("low").bitwiseXOR(F.col("low_u"))) + F.bit_count(F.col("high").bitwiseXOR(F.col("high_u")))
+    fits = (share[1] * F.least("n", "m") >= share[0] * F.greatest("n", "m")) & ((share[1] + share[0]) * odd <= (share[1] - share[0]) * (F.col("n") + F.col("m")))
     for r in range(most_rounds + 1):
-        rooted = one.select("v", "n", "fp").join(stars.withColumnRenamed("u", "root"), "v", "left").withColumn("root", F.coalesce("root", "v"))
+        rooted = one.select("v", "n", "fp", "low", "high").join(stars.withColumnRenamed("u", "root"), "v", "left").withColumn("root", F.coalesce("root", "v"))
         labelled = entries.join(rooted, "v")
         sizes = materialise(labelled.groupBy("key", "root").count().groupBy("key").agg(F.sum("count").cast("double").alias("b"), F.sum(F.col("count").cast("double") * F.col("count")).alias("s")).where("s < b * b"), "open-buckets")
         left = sizes.agg(F.coalesce(F.sum((F.col("b") * F.col("b") - F.col("s")) / 2), F.lit(0.0))).first()[0]
@@ -302,7 +312,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (4, 5)
             pairs = apart(labelled, sizes, share)
         else:
             labelled = labelled.join(sizes.select("key"), "key", "left_semi")
-            centre = labelled.groupBy("key").agg(F.min(F.struct(F.xxhash64("v", F.lit(r)), F.col("v").alias("u"), F.col("n").alias("m"), F.col("root").alias("other"))).alias("c")).select("key", "c.u", "c.m", "c.other")
+            centre = labelled.groupBy("key").agg(F.min(F.struct(F.xxhash64("v", F.lit(r)), F.col("v").alias("u"), F.col("n").alias("m"), F.col("low").alias("low_u"), F.col("high").alias("high_u"), F.col("root").alias("other"))).alias("c")).select("key", "c.u", "c.m", "c.low_u", "c.high_u", "c.other")
             pairs = ordered(labelled.join(centre, "key").where("root <> other").where(fits).select("v", "u"))
         new, found = similar_of(pairs, tested)
         tested = tested.unionByName(new)

@@ -183,19 +183,20 @@ def test_classes_compare_all_pairs_that_can_be_similar():
     f[45:] = f[:45] ^ np.uint64(0b1011)
     v, n, root = np.arange(90) * 7 - 100, r.integers(30, 40, 90), np.arange(90) % 45 * (np.arange(90) % 2)
     edges = np.array([0, 2, 5, 20, 90])
+    odd = np.stack((r.integers(0, 64, 90), r.integers(0, 8, 90)), 1).astype(np.uint64) << np.uint64(58)
     want = set()
     for x, y in zip(edges[:-1], edges[1:], strict=True):
         for i in range(x, y):
             for j in range(i + 1, y):
-                if root[i] != root[j] and 5 * min(n[i], n[j]) >= 4 * max(n[i], n[j]) and int(f[i] ^ f[j]).bit_count() <= jaccard.BITS:
+                if root[i] != root[j] and 5 * min(n[i], n[j]) >= 4 * max(n[i], n[j]) and int(f[i] ^ f[j]).bit_count() <= jaccard.BITS and 9 * sum(int(x).bit_count() for x in odd[i] ^ odd[j]) <= n[i] + n[j]:
                     want.add((max(v[i], v[j]), min(v[i], v[j])))
     for small in (16, 1):
-        assert set(zip(*(x.tolist() for x in jaccard.class_pairs(v, n, f, root, edges, (4, 5), small)), strict=True)) == want and want
+        assert set(zip(*(x.tolist() for x in jaccard.class_pairs(v, n, f, odd, root, edges, (4, 5), small)), strict=True)) == want and want
 
 
 def test_large_buckets_are_dealt_out(spark):
-    rows = [(1, i, 30, 5, i) for i in range(40)] + [(2, 3, 30, 5, 3), (2, 4, 30, 5, 4)]
-    labelled = spark.createDataFrame(rows, "key long, v long, n long, fp long, root long")
+    rows = [(1, i, 30, 5, 1, 1, i) for i in range(40)] + [(2, 3, 30, 5, 1, 1, 3), (2, 4, 30, 5, 1, 1, 4)]
+    labelled = spark.createDataFrame(rows, "key long, v long, n long, fp long, low long, high long, root long")
     sizes = spark.createDataFrame([(1, 40.0, 40.0), (2, 2.0, 2.0)], "key long, b double, s double")
     got = [(r.v, r.u) for r in jaccard.apart(labelled, sizes, (4, 5), class_limit=7).collect()]
     assert sorted(got) == [(i, j) for i in range(40) for j in range(i)]
@@ -209,6 +210,8 @@ def test_parities_bound_the_difference():
             a, b = np.unique(base), np.unique(other)
             if jaccard.similar(a, b, (4, 5)):
                 assert jaccard.possible(jaccard.parities(a), jaccard.parities(b), len(a) + len(b), (4, 5))
+                odd = jaccard.short_parities(a) ^ jaccard.short_parities(b)
+                assert 9 * sum(int(x).bit_count() for x in odd.view(np.uint64)) <= len(a) + len(b)
     assert not jaccard.possible(jaccard.parities(a), jaccard.parities(base[:20_000]), len(a) + 20_000, (4, 5))
 
 
