@@ -16,12 +16,13 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from contextlib import contextmanager
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark import Broadcast
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .base import by_value, materialise
@@ -34,6 +35,8 @@ SAMPLE, OFTEN, MOST_FREQUENT = 8, 4, 500_000
 #: Sets with a similarity of 0.8 differ in 10 of 64 fingerprint bits on average, with a deviation of 3: beyond 26 (5 deviations) a pair is
 #: discarded. Fingerprints of sets with fewer than ``FEW`` shingles vary more and discard nothing.
 BITS, FEW = 26, 24
+#: Columns of short parities, 64 classes each.
+ODD = [f"odd{i}" for i in range(8)]
 
 
 def normal(text: str | None) -> list[bytes]:
@@ -78,8 +81,9 @@ def parities(of: np.ndarray) -> bytes:
 
 
 def short_parities(of: np.ndarray) -> np.ndarray:
-    """The same for 128 classes at any size, as two 64-bit words: enough to tell most sets of up to some hundred shingles apart in their buckets."""
-    odd = np.bincount((of & np.uint64(127)).astype(np.int64), minlength=128).astype(np.uint8) & 1
+    """The same for 512 classes at any size, as 64-bit words: enough to tell most sets of up to some hundred shingles apart in their buckets."""
+    classes = 64 * len(ODD)
+    odd = np.bincount((of & np.uint64(classes - 1)).astype(np.int64), minlength=classes).astype(np.uint8) & 1
     return np.packbits(odd, bitorder="little").view(np.int64)
 
 
@@ -102,7 +106,7 @@ def texts(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 
 def sketches(rows: DataFrame, order: Broadcast, k: int, share: tuple[int, int]) -> DataFrame:
-    """``[id, row, v, n, fp, low, high, bits, keys]`` for each row: its vertex, the size, fingerprint, short and full parities of its set, and the shingles it posts."""
+    """``[id, row, v, n, fp, odd.., bits, keys]`` for each row: its vertex, the size, fingerprint, short and full parities of its set, and the shingles it posts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -119,10 +123,10 @@ def sketches(rows: DataFrame, order: Broadcast, k: int, share: tuple[int, int])
             edges = np.cumsum([0, *map(len, keys)])
             lists = pa.ListArray.from_arrays(pa.array(edges, pa.int32()), pa.array(np.concatenate([np.zeros(0, np.uint64), *keys]).view(np.int64)))
             vs, fps = (pa.array(np.array(x, np.uint64).view(np.int64)) for x in (vs, fps))
-            low, high = (pa.array(x, pa.int64()) for x in np.array(short, np.int64).reshape(-1, 2).T)
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), vs, pa.array(ns, pa.int64()), fps, low, high, pa.array(bits, pa.binary()), lists], ["id", "row", "v", "n", "fp", "low", "high", "bits", "keys"])
+            odd = [pa.array(x, pa.int64()) for x in np.array(short, np.int64).reshape(-1, len(ODD)).T]
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), vs, pa.array(ns, pa.int64()), fps, *odd, pa.array(bits, pa.binary()), lists], ["id", "row", "v", "n", "fp", *ODD, "bits", "keys"])
 
-    return rows.mapInArrow(run, "id long, row long, v long, n long, fp long, low long, high long, bits binary, keys array<long>")
+    return rows.mapInArrow(run, f"id long, row long, v long, n long, fp long, {', '.join(f'{c} long' for c in ODD)}, bits binary, keys array<long>")
 
 
 def frequent_shingles(rows: DataFrame, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -240,15 +244,15 @@ def apart(labelled: DataFrame, sizes: DataFrame, share: tuple[int, int], class_l
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             lists = b.column(0)
-            v, n, f, low, high, root = (lists.flatten().field(i).to_numpy() for i in range(6))
+            v, n, f, root, *odd = (lists.flatten().field(i).to_numpy() for i in range(4 + len(ODD)))
             edges = np.asarray(lists.offsets)
-            x, y = class_pairs(v, n, f.view(np.uint64), np.stack((low, high), 1).view(np.uint64), root, edges - edges[0], share)
+            x, y = class_pairs(v, n, f.view(np.uint64), np.stack(odd, 1).view(np.uint64), root, edges - edges[0], share)
             yield pa.RecordBatch.from_arrays([pa.array(x), pa.array(y)], ["v", "u"])
 
     open_ = sizes.where("s < b * b").select("key", F.ceil(F.col("b") / class_limit).cast("int").alias("parts"))
     mine, other = F.pmod(F.xxhash64("v"), F.col("parts")).cast("int"), F.col("other")
     dealt = labelled.join(open_, "key").withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    members = F.collect_list(F.struct("v", "n", "fp", "low", "high", "root")).alias("members")
+    members = F.collect_list(F.struct("v", "n", "fp", "root", *ODD)).alias("members")
     return dealt.groupBy("key", F.least("mine", other).alias("p"), F.greatest("mine", other).alias("q")).agg(members).select("members").mapInArrow(run, "v long, u long").distinct()
 
 
@@ -287,7 +291,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (4, 5)
     order = spark.sparkContext.broadcast(frequent_shingles(rows, k))
     known = materialise(sketches(rows, order, k, share).withColumn("at", F.monotonically_increasing_id()), "sketches")
     first = known.groupBy("v").agg(F.min("at").alias("at")).select("at")
-    one = materialise(known.join(first, "at", "left_semi").select("v", "row", "n", "fp", "low", "high", "bits", "keys"), "vertices")
+    one = materialise(known.join(first, "at", "left_semi").select("v", "row", "n", "fp", *ODD, "bits", "keys"), "vertices")
     entries = materialise(postings(one), "postings")
     known, n_rows = known.select("id", "row", "v"), entries.count()
 
@@ -299,10 +303,10 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (4, 5)
 
     tested, found = similar_of(by_fingerprint(one))
     stars, before = components(found), float("inf")
-    odd = F.bit_count(F.col("low").bitwiseXOR(F.col("low_u"))) + F.bit_count(F.col("high").bitwiseXOR(F.col("high_u")))
+    odd = reduce(Column.__add__, [F.bit_count(F.col(c).bitwiseXOR(F.col(f"{c}_u"))) for c in ODD])
     fits = (share[1] * F.least("n", "m") >= share[0] * F.greatest("n", "m")) & ((share[1] + share[0]) * odd <= (share[1] - share[0]) * (F.col("n") + F.col("m")))
     for r in range(most_rounds + 1):
-        rooted = one.select("v", "n", "fp", "low", "high").join(stars.withColumnRenamed("u", "root"), "v", "left").withColumn("root", F.coalesce("root", "v"))
+        rooted = one.select("v", "n", "fp", *ODD).join(stars.withColumnRenamed("u", "root"), "v", "left").withColumn("root", F.coalesce("root", "v"))
         labelled = entries.join(rooted, "v")
         sizes = materialise(labelled.groupBy("key", "root").count().groupBy("key").agg(F.sum("count").cast("double").alias("b"), F.sum(F.col("count").cast("double") * F.col("count")).alias("s")).where("s < b * b"), "open-buckets")
         left = sizes.agg(F.coalesce(F.sum((F.col("b") * F.col("b") - F.col("s")) / 2), F.lit(0.0))).first()[0]
@@ -312,7 +316,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (4, 5)
             pairs = apart(labelled, sizes, share)
         else:
             labelled = labelled.join(sizes.select("key"), "key", "left_semi")
-            centre = labelled.groupBy("key").agg(F.min(F.struct(F.xxhash64("v", F.lit(r)), F.col("v").alias("u"), F.col("n").alias("m"), F.col("low").alias("low_u"), F.col("high").alias("high_u"), F.col("root").alias("other"))).alias("c")).select("key", "c.u", "c.m", "c.low_u", "c.high_u", "c.other")
+            centre = labelled.groupBy("key").agg(F.min(F.struct(F.xxhash64("v", F.lit(r)), F.col("v").alias("u"), F.col("n").alias("m"), *[F.col(c).alias(f"{c}_u") for c in ODD], F.col("root").alias("other"))).alias("c")).select("key", "c.u", "c.m", *[f"c.{c}_u" for c in ODD], "c.other")
             pairs = ordered(labelled.join(centre, "key").where("root <> other").where(fits).select("v", "u"))
         new, found = similar_of(pairs, tested)
         tested = tested.unionByName(new)

@@ -195,8 +195,8 @@ def test_classes_compare_all_pairs_that_can_be_similar():
 
 
 def test_large_buckets_are_dealt_out(spark):
-    rows = [(1, i, 30, 5, 1, 1, i) for i in range(40)] + [(2, 3, 30, 5, 1, 1, 3), (2, 4, 30, 5, 1, 1, 4)]
-    labelled = spark.createDataFrame(rows, "key long, v long, n long, fp long, low long, high long, root long")
+    rows = [(1, i, 30, 5, i) for i in range(40)] + [(2, 3, 30, 5, 3), (2, 4, 30, 5, 4)]
+    labelled = spark.createDataFrame(rows, "key long, v long, n long, fp long, root long").selectExpr("*", *[f"1L as {c}" for c in jaccard.ODD])
     sizes = spark.createDataFrame([(1, 40.0, 40.0), (2, 2.0, 2.0)], "key long, b double, s double")
     got = [(r.v, r.u) for r in jaccard.apart(labelled, sizes, (4, 5), class_limit=7).collect()]
     assert sorted(got) == [(i, j) for i in range(40) for j in range(i)]
