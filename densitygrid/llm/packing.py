@@ -28,8 +28,8 @@ from pyspark.sql import functions as F
 from .base import by_value, materialise, read
 
 LIMIT, END = 2048, 0
-#: Words, and parts of words, whose ids a Python worker keeps; beyond it starts anew.
-CACHE_WORDS = 120_000
+#: Words, and parts of words, whose ids a Python worker newly keeps, beside as many older ones; beyond it the oldest go.
+CACHE_WORDS = 300_000
 
 # The vocabulary's pattern of parts, and the letters beyond ASCII that no normal form changes.
 PARTS = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
@@ -60,6 +60,7 @@ def word_tokenizer(path: str | None = None):
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
     coder = Tokenizer.from_file(path)
     merge, letters, known, parts = coder.model.tokenize, byte_letters(), {}, {}
+    older_known, older_parts = {}, {}  # what was kept before the last turn; words met again come back from it
     split, plain = regex.compile(PARTS).findall, regex.compile(PLAIN).fullmatch
     odd, ascii_split = regex.compile(r"[\x1c-\x1f\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]").search, regex.compile(r"[^\x20\x09-\x0D]+").findall
     as_bytes = struct.Struct("<I").pack
@@ -68,6 +69,9 @@ def word_tokenizer(path: str | None = None):
         return np.array(coder.encode(word, add_special_tokens=False).ids, dtype="<u4").tobytes()
 
     def part_ids(part: str) -> bytes:
+        if (found := older_parts.get(part)) is not None:
+            parts[part] = found
+            return found
         spelled = part if part.isascii() else "".join([letters[b] for b in part.encode()])
         parts[part] = found = b"".join([as_bytes(t.id) for t in merge(spelled)])
         return found
@@ -83,18 +87,19 @@ def word_tokenizer(path: str | None = None):
         return b"".join([parts.get(p) or part_ids(p) for p in split(word.lower())])
 
     def ids(text: str) -> bytes:
+        nonlocal known, older_known, parts, older_parts
         words = text.split() if not odd(text) else ascii_split(text)
         if len(known) > CACHE_WORDS:
-            known.clear()
+            older_known, known = known, {}
         if len(parts) > CACHE_WORDS:
-            parts.clear()
+            older_parts, parts = parts, {}
         found = list(map(known.get, words))
         if None in found:
             for i, have in enumerate(found):
                 if have is None:
                     w = words[i]
                     if (now := known.get(w)) is None:
-                        now = known[w] = word_ids(w)
+                        now = known[w] = older_known.get(w) or word_ids(w)
                     found[i] = now
         return b"".join(found)
 

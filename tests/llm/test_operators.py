@@ -363,6 +363,23 @@ def test_word_ids_are_the_tokenizers(text):
     assert np.frombuffer(packing.word_tokenizer()(text), "<u4").tolist() == coder.encode(text, add_special_tokens=False).ids
 
 
+def test_common_words_outlive_a_full_word_cache(monkeypatch):
+    import tokenizers
+
+    coder, merged = tokenizers.Tokenizer.from_file(__import__("densitygrid._tokenizer_assets", fromlist=["path"]).path("word_bpe_49k.json")), []
+
+    class Counted:
+        encode, model = coder.encode, type("Model", (), {"tokenize": staticmethod(lambda part: merged.append(part) or coder.model.tokenize(part))})
+
+    monkeypatch.setattr(tokenizers, "Tokenizer", type("Files", (), {"from_file": staticmethod(lambda path: Counted)}))
+    monkeypatch.setattr(packing, "CACHE_WORDS", 4)
+    texts = ["common " + " ".join(f"rare{chr(97 + i)}{chr(97 + k)}" for k in range(3)) for i in range(20)]
+    ids = packing.word_tokenizer()
+    for text in texts:
+        assert np.frombuffer(ids(text), "<u4").tolist() == coder.encode(text, add_special_tokens=False).ids
+    assert merged.count("common") == 1
+
+
 @pytest.mark.parametrize("histogram", [{}, {2048: 5}, {1: 5000}, {1025: 10}, {700: 3, 648: 9, 1400: 3, 100: 1}, {k: 3 for k in range(1, 2049, 7)}])
 def test_plans_use_each_piece_once(histogram):
     used = Counter()
