@@ -106,6 +106,13 @@ def test_maintained_stream_equals_batch(spark, small, tmp_path):
     assert kept == {(r.ci, r.cj): r.bs for r in cd.build_cd(batch, 4, "single").collect()}
 
 
+def test_grid_join_does_not_broadcast_listed_boxes(spark, small):
+    # by their size before they are listed in cells either side seems small
+    pairs = exact.spatial_join(workload.uniform_windows(spark, 20), load(spark, small, "R_CONV"), 4)
+    plan = pairs._jdf.queryExecution().sparkPlan().toString()
+    assert "SortMergeJoin [ci" in plan and "BroadcastHashJoin [ci" not in plan
+
+
 def test_decaying_counts(spark, small, tmp_path):
     points = density.unit_points(density.event_stream(spark, f"{small}/events.parquet"), "2024-01-01", 31, 512.0)
     got = []
