@@ -113,6 +113,20 @@ def test_grid_join_does_not_broadcast_listed_boxes(spark, small):
     assert "SortMergeJoin [ci" in plan and "BroadcastHashJoin [ci" not in plan
 
 
+def test_distinct_events_over_batches_and_late_rows(spark, tmp_path):
+    day = "timestamp_ntz'2024-01-{} 00:00:00'"
+    rows = [("20", "(1, 'a'), (1, 'a'), (2, 'a'), (2, 'b'), (null, 'c')"), ("10", "(1, 'a'), (3, 'a'), (4, null), (null, 'c')"), ("01", "(5, 'b'), (4, null), (2, 'b')")]
+    for n, (at, values) in enumerate(rows):  # each file is a batch, days before the one read first
+        one = spark.sql(f"SELECT id AS event_id, {day.format(at)} AS ts, 1L AS user_id, kind AS event_type, 0D AS value, '' AS props FROM VALUES {values} AS t(id, kind)")
+        one.withColumn("event_id", F.col("event_id").cast("long")).coalesce(1).write.parquet(str(tmp_path / f"in/{n}"))
+    stream = density.event_stream(spark, str(tmp_path / "in"), 1)
+    density.distinct_events(stream, str(tmp_path / "ids"), str(tmp_path / "ck")).awaitTermination()
+    kept = density.distinct_table(spark, str(tmp_path / "ids"), stream.select("event_type", "event_id").schema)
+    assert {r.batch for r in kept.collect()} == {0, 1, 2} and kept.count() == kept.select("event_type", "event_id").distinct().count()
+    got = {r.event_type: r.n for r in kept.groupBy("event_type").agg(F.count("event_id").alias("n")).collect()}
+    assert got == {"a": 3, "b": 2, "c": 0, None: 1}
+
+
 def test_decaying_counts(spark, small, tmp_path):
     points = density.unit_points(density.event_stream(spark, f"{small}/events.parquet"), "2024-01-01", 31, 512.0)
     got = []
