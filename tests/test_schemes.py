@@ -84,6 +84,15 @@ def test_curve_at_sixteen_bits_matches_udf(spark):
     assert hilbert_key(cells, "i", "j", 16).withColumn("other", hilbert_key_udf(16)("i", "j")).where("other <> key").isEmpty()
 
 
+@pytest.mark.parametrize("h", [0, 1, 4, 7, 12, 19])
+def test_curve_at_any_level_matches_the_bits(spark, h):
+    from densitygrid.functions.udx import key_of
+
+    g = 1 << h
+    cells = spark.range(200).selectExpr(f"cast((id * 7919) % {g} as int) i", f"cast((id * 104729) % {g} as int) j")
+    assert all(r.key == key_of(r.i, r.j, h) for r in hilbert_key(cells, "i", "j", h).collect())
+
+
 def test_ranges_agree(spark):
     w = align(uniform_windows(spark, 25), 4)
     a, b = (sorted(map(tuple, hilbert_ranges(w, 4, m).collect())) for m in ("descent", "cells"))
@@ -156,6 +165,28 @@ def test_random_boxes(spark):
     assert {q: n + lost[q] for q, n in est(incremental.id_selectivity(floor, incremental.build_id(b, 4), 4)).items()} == est(cd.cd_selectivity(floor, cd.build_cd(b, 4), 4))
 
 
+@pytest.mark.parametrize("chunk", [1 << 19, 700])
+def test_tally_equals_every_pair(spark, monkeypatch, chunk):
+    from densitygrid.operators import tally
+
+    monkeypatch.setattr(tally, "CHUNK", chunk)
+    r = np.random.default_rng(11)
+    lo = np.round(r.random((3000, 2)), 2)  # many equal corners, and edges of windows on them
+    rows = [tuple(map(float, (*p, *(p + np.round(r.random(2) * 0.2, 2))))) for p in lo]
+    odd = [(0.5, 0.5, float("nan"), 0.5), (0.9, 0.2, 0.1, 0.3), (float("-inf"), 0.0, float("inf"), 1.0), (0.2, None, 0.3, 0.4)]
+    b = boxes_of(spark, rows + odd).repartition(3).cache()
+    q = np.round(r.random((150, 2)), 2)
+    w = literal_windows(spark, [(k, *map(float, (*p, *(p + np.round(r.random(2) * 0.5, 2))))) for k, p in enumerate(q)] + [(150, -1.0, -1.0, 2.0, 2.0), (151, 3.0, 3.0, 4.0, 4.0)])
+    assert est(exact_counts(w, b, "tally"), "act") == est(exact_counts(w, b, "nested"), "act") == est(exact_counts(w, b), "act")
+    assert est(exact_counts(w, b.limit(0), "tally"), "act") == dict.fromkeys(range(152), 0)
+
+
+def test_many_windows_are_not_compared_pair_by_pair(spark):
+    b = boxes_of(spark, [(0.1, 0.1, 0.2, 0.2)])
+    few, many = (exact_counts(uniform_windows(spark, n), b)._jdf.queryExecution().analyzed().toString() for n in (50, 200))
+    assert "MapInArrow" in many and "MapInArrow" not in few
+
+
 def test_node_order_of_schemes(spark):
     r = np.random.default_rng(5)
     rows = [tuple(map(float, (x, y, x, y))) for x, y in r.random((1500, 2)) ** 2]
