@@ -155,6 +155,30 @@ def test_entry_and_catalog(spark):
     assert set(e.oracle_sql()) <= set(e.queries())
 
 
+ON_TABLES = "curve_round_trip curve_udf dh_ranges_cells dh_ranges_descent lookups_cd lookups_dh lookups_id udtf_ranges workload_data_source workload_uniform".split()
+
+
+@pytest.mark.parametrize("name", ON_TABLES)
+def test_queries_read_a_given_table(spark, small, name):
+    import __spark_entry__ as e
+
+    df = e.queries()[name](spark, small)
+    assert any("/testdata/" in f for f in df.inputFiles())
+    duckdb = pytest.importorskip("duckdb").connect()
+    for table in ("supplier", "lineitem", "events"):
+        duckdb.execute(f"CREATE VIEW {table} AS SELECT * FROM '{small}/{table}.parquet'")
+    want = duckdb.execute(e.oracle_sql()[name])
+    names = [c[0] for c in want.description]
+    got = sorted(tuple(r[c] for c in names) for r in df.collect())
+    assert sorted(names) == sorted(df.columns) and got == sorted(want.fetchall())
+
+
+def test_table_windows_take_each_number_once(spark):
+    rows = spark.sql("SELECT * FROM VALUES (3), (1), (null), (3) AS t(k)")
+    got, want = ({r.qid: tuple(r) for r in df.collect()} for df in (workload.table_windows(rows, "k"), workload.uniform_windows(spark, 4)))
+    assert got == {k: want[k] for k in (1, 3)} and workload.table_windows(rows, "k").count() == 2
+
+
 def test_many_windows_are_not_broadcast(spark, small, monkeypatch):
     boxes = load(spark, small, "R_ORDER")
     windows, tree = workload.uniform_windows(spark, 40), pack_tree(boxes, 64)
